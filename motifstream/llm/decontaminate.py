@@ -8,8 +8,9 @@ n characters leaks if some part of the text is within `ratio` * n edits of it.
 2. At the word starts of these stretches, windows of the items' size walk randomly through
    their characters: every step writes the current character and moves on or stays by a hash of step and
    character. Strings at a small edit distance fall into step and stay so, which turns edits into a few
-   Hamming differences. `tables` tables each sample `bits` steps; equal samples make a candidate. The number of
-   tables follows from the target `recall`; equal strings always meet.
+   Hamming differences. Tables each sample `bits` steps; equal samples make a candidate. The number of
+   tables follows from the target `recall`, and they are spread over several independent walks, since what
+   fails is mostly a walk that falls out of step early. Samples lie in the first `REACH` characters. Equal strings always meet.
 3. Candidates are verified by the exact edit distance to the best part of the stretch (bit-parallel).
 
 Items come to the workers in blocks of at most `block` items. Null or empty text: no leak. Items with fewer than q
@@ -28,6 +29,8 @@ from pyspark.sql import functions as F
 from .common import byte_chunks, mixed, read_table
 
 Q = 8
+#: Characters of a window that the samples lie in, and tables that share a walk.
+REACH, SHARED = 64, 12
 
 
 def _plain_bytes() -> np.ndarray:
@@ -64,31 +67,37 @@ def _runs_of(data: np.ndarray) -> np.ndarray:
     return mixed(value)
 
 
-def _walks(data: np.ndarray, starts: np.ndarray, size: int, plan: tuple) -> np.ndarray:
+def _walks(data: np.ndarray, starts: np.ndarray, size: int, plans: list[tuple]) -> np.ndarray:
     """Table keys of the embedded windows of `size` bytes: a row for each window."""
-    moves, owners, weights, n_tables = plan
     padded = np.concatenate([data, np.zeros(1, np.uint8)])
-    at, ends = starts.astype(np.int64).copy(), np.minimum(starts + size, len(data))
-    keys = np.zeros((len(starts), n_tables), np.uint64)
-    for step in range(len(moves)):
-        c = padded[np.where(at < ends, at, len(data))]
-        for table, weight in zip(owners[step], weights[step], strict=True):
-            keys[:, table] += (c.astype(np.uint64) + np.uint64(1)) * weight
-        at += moves[step][c]
-    return keys
-
-
-def _plan(size: int, tables: int, bits: int, seed: int = 7) -> tuple:
-    rng = np.random.Generator(np.random.PCG64(seed * 100_003 + size))
-    steps = 2 * size
-    moves = rng.integers(0, 2, (steps, 256)).astype(np.int64)
-    owners: list[list[int]] = [[] for _ in range(steps)]
-    weights: list[list[np.uint64]] = [[] for _ in range(steps)]
-    for table in range(tables):
-        for step in rng.choice(steps, min(bits, steps), replace=False):
-            owners[step].append(table)
-            weights[step].append(np.uint64(int(rng.integers(1, 1 << 62)) * 2 + 1))
-    return moves, owners, weights, tables
+    ends = np.minimum(starts + size, len(data))
+    out = []
+    for moves, owners, weights, tables in plans:
+        at, keys = starts.astype(np.int64).copy(), np.zeros((tables, len(starts)), np.uint64)
+        for step in range(len(moves)):
+            c = padded[np.where(at < ends, at, len(data))]
+            wide = c.astype(np.uint64) + np.uint64(1)
+            for table, weight in zip(owners[step], weights[step], strict=True):
+                keys[table] += wide * weight
+            at += moves[step][c]
+        out.append(keys)
+    return np.concatenate(out).T
+
+
+def _plans(size: int, tables: int, bits: int) -> list[tuple]:
+    """Moves, and for each step the tables that sample it with their weights; one for each walk."""
+    out = []
+    for walk in range(-(-tables // SHARED)):
+        rng = np.random.Generator(np.random.PCG64(1_000 * walk + size))
+        steps, here = 2 * size, min(SHARED, tables - walk * SHARED)
+        owners: list[list[int]] = [[] for _ in range(steps)]
+        weights: list[list[np.uint64]] = [[] for _ in range(steps)]
+        for table in range(here):
+            for step in rng.choice(steps, min(bits, steps), replace=False):
+                owners[step].append(table)
+                weights[step].append(np.uint64(int(rng.integers(1, 1 << 62)) * 2 + 1))
+        out.append((rng.integers(0, 2, (steps, 256)), owners, weights, here))
+    return out
 
 
 def best_distance(item: bytes, text: bytes, most: int) -> tuple[int, int] | None:
@@ -118,8 +127,8 @@ def best_distance(item: bytes, text: bytes, most: int) -> tuple[int, int] | None
 
 
 def tables_for(recall: float, ratio: float, bits: int) -> int:
-    """Tables that reach the recall if an edit makes two and a half differing samples among the two steps a character takes."""
-    agree = (1 - 1.25 * ratio) ** bits
+    """Tables that reach the recall, if embedded strings agree in 1 - 4 * ratio of their steps (as measured over walks)."""
+    agree = max(0.35, 1 - 4 * ratio) ** bits
     return max(1, math.ceil(math.log(1 - recall) / math.log(1 - agree))) if agree < 1 else 1
 
 
@@ -131,16 +140,17 @@ class _Class:
         self.least, self.most = len(items[0][1]), len(items[-1][1])
         self.span = self.most + int(ratio * self.most) + 1
         self.hits = max(1, min(len(b) - Q + 1 - Q * int(ratio * len(b)) for _, b in items))
-        self.plan = _plan(self.least, tables, bits)
+        self.size = min(REACH, self.least)
+        self.plans = _plans(self.size, tables, bits)
         data = np.frombuffer(b"".join(b for _, b in items), np.uint8)
         ends = np.cumsum([len(b) for _, b in items])
-        keys = _walks(data, ends - np.array([len(b) for _, b in items]), self.least, self.plan)
+        keys = _walks(data, ends - np.array([len(b) for _, b in items]), self.size, self.plans)
         order = np.argsort(keys, axis=0, kind="stable")
         self.order, self.keys = order, np.take_along_axis(keys, order, axis=0)
 
     def candidates(self, data: np.ndarray, starts: np.ndarray) -> set[tuple[int, int]]:
         """(window, item) pairs that meet in some table."""
-        out, keys = set(), _walks(data, starts, self.least, self.plan)
+        out, keys = set(), _walks(data, starts, self.size, self.plans)
         for table in range(keys.shape[1]):
             column = self.keys[:, table]
             lo, hi = np.searchsorted(column, keys[:, table], "left"), np.searchsorted(column, keys[:, table], "right")
@@ -217,7 +227,7 @@ def _leaks(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int,
     return run
 
 
-def find_leaks(docs: DataFrame, benchmark: DataFrame, *, text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", ratio: float = 0.1, recall: float = 0.95, bits: int = 12, block: int = 20_000) -> DataFrame:
+def find_leaks(docs: DataFrame, benchmark: DataFrame, *, text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", ratio: float = 0.1, recall: float = 0.95, bits: int = 6, block: int = 20_000) -> DataFrame:
     """The rows of docs with a column `leaks`: an array of (item_id, distance)."""
     items = benchmark.select(F.col(item_col).cast("bigint").alias("item_id"), F.col(item_text_col).cast("string").alias("text")).filter("item_id is not null and text is not null").distinct()
     blocks = max(1, -(-items.count() // block))
