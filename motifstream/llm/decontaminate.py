@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 from .common import byte_chunks, mixed, read_table
 
-Q = 8
+Q = 10
 #: Characters of a window that the samples lie in, and tables that share a walk.
 REACH, SHARED = 64, 12
 
@@ -61,10 +61,12 @@ def _runs_of(data: np.ndarray) -> np.ndarray:
     n = len(data) - Q + 1
     if n <= 0:
         return np.zeros(0, np.uint64)
-    value = np.zeros(n, np.uint64)
-    for j in range(Q):
+    value, more = np.zeros(n, np.uint64), np.zeros(n, np.uint64)
+    for j in range(8):
         value |= data[j : j + n].astype(np.uint64) << np.uint64(8 * j)
-    return mixed(value)
+    for j in range(8, Q):
+        more |= data[j : j + n].astype(np.uint64) << np.uint64(8 * (j - 8))
+    return mixed(mixed(value) + more)
 
 
 def _walks(data: np.ndarray, starts: np.ndarray, size: int, plans: list[tuple]) -> np.ndarray:
@@ -140,6 +142,7 @@ class _Class:
         self.least, self.most = len(items[0][1]), len(items[-1][1])
         self.span = self.most + int(ratio * self.most) + 1
         self.hits = max(1, min(len(b) - Q + 1 - Q * int(ratio * len(b)) for _, b in items))
+        self.runs = [np.unique(_runs_of(np.frombuffer(b, np.uint8))) for _, b in items]
         self.size = min(REACH, self.least)
         self.plans = _plans(self.size, tables, bits)
         data = np.frombuffer(b"".join(b for _, b in items), np.uint8)
@@ -209,6 +212,12 @@ def _leaks(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int,
                         most = int(ratio * len(body))
                         lo = max(int(offsets[row]), int(some[w]) - most)
                         hi = min(int(offsets[row + 1]), int(some[w]) + len(body) + 2 * most + 1)
+                        # The part has to share enough runs with this very item.
+                        here = runs[lo : max(lo, hi - Q + 1)]
+                        own = c.runs[k]
+                        place = np.minimum(np.searchsorted(own, here), len(own) - 1)
+                        if np.count_nonzero(own[place] == here) < len(body) - Q + 1 - Q * most:
+                            continue
                         if near := best_distance(body, data[lo:hi].tobytes(), most):
                             found[row][item] = near[0]
 
@@ -227,7 +236,7 @@ def _leaks(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int,
     return run
 
 
-def find_leaks(docs: DataFrame, benchmark: DataFrame, *, text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", ratio: float = 0.1, recall: float = 0.95, bits: int = 6, block: int = 20_000) -> DataFrame:
+def find_leaks(docs: DataFrame, benchmark: DataFrame, *, text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", ratio: float = 0.08, recall: float = 0.95, bits: int = 6, block: int = 20_000) -> DataFrame:
     """The rows of docs with a column `leaks`: an array of (item_id, distance)."""
     items = benchmark.select(F.col(item_col).cast("bigint").alias("item_id"), F.col(item_text_col).cast("string").alias("text")).filter("item_id is not null and text is not null").distinct()
     blocks = max(1, -(-items.count() // block))
