@@ -23,7 +23,7 @@ def _choose2(x):
 
 
 def levels(eps: float, n: int, tau: float, tuning: Tuning) -> list[dict]:
-    return [{"grp": i, "shift": s, "size": size, "p_v": diamond_vertex_rate(size, tau, eps, n, tuning), "p_e": diamond_edge_rate(size, eps, n, tuning)} for i, (s, _, size) in enumerate(level_grid(eps, n))]
+    return [{"grp": i, "shift": float(s), "size": size, "p_v": diamond_vertex_rate(size, tau, eps, n, tuning), "p_e": diamond_edge_rate(size, eps, n, tuning)} for i, (s, _, size) in enumerate(level_grid(eps, n))]
 
 
 def sampled_codegree(edges: DataFrame, grid: list[dict], seed: int) -> DataFrame:
