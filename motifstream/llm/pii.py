@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import hashlib
 import re
+from collections import Counter
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -115,6 +116,20 @@ def _scan(reach: int):
     return run
 
 
+def _term_counts(terms: set[str]):
+    """How many texts of a task have each of the terms."""
+
+    def run(batches):
+        counts = Counter()
+        for batch in batches:
+            for text in batch.column(0).to_pylist():
+                if text:
+                    counts.update(terms.intersection(_TERM.findall(text.lower())))
+        yield pa.RecordBatch.from_arrays([pa.array(list(counts), pa.string()), pa.array(list(counts.values()), pa.int64())], ["term", "n"])
+
+    return run
+
+
 def disclosures(texts: DataFrame, found: DataFrame, store: Scratch, *, support: int, least: float, broadcast_rows: int = 100_000) -> DataFrame:
     """(entity, term, share): how much of the entity's information the term gives away, over all texts."""
     near = store.keep(found.filter(F.size("near") > 0).select("print", F.explode("near").alias("x")).select("print", "x.entity", "x.term").distinct(), "near")
@@ -122,9 +137,11 @@ def disclosures(texts: DataFrame, found: DataFrame, store: Scratch, *, support:
     if joint.isEmpty():
         return joint.select("entity", "term", F.lit(0.0).alias("share"))
     terms = store.keep(joint.select("term").distinct(), "terms")
-    words = texts.select("print", F.explode(F.array_distinct(F.split(F.lower("text"), "[^\\p{L}]+"))).alias("term"))
-    few = terms.count() <= broadcast_rows
-    counted = words.join(F.broadcast(terms) if few else terms, "term", "left_semi").groupBy("term").agg(F.count("*").alias("of_term"))
+    if terms.count() <= broadcast_rows:
+        counted = texts.select("text").mapInArrow(_term_counts({r["term"] for r in terms.collect()}), "term string, n bigint").groupBy("term").agg(F.sum("n").alias("of_term"))
+    else:  # too many to send around: count every term, then join
+        words = texts.select(F.explode(F.array_distinct(F.split(F.lower("text"), "[^\\p{L}]+"))).alias("term"))
+        counted = words.groupBy("term").agg(F.count("*").alias("of_term")).join(terms, "term", "left_semi")
     entities = near.select("entity", "print").distinct().groupBy("entity").agg(F.count("*").alias("of_entity"))
     total = texts.count()
     both = joint.join(counted, "term").join(entities, "entity")

@@ -1,0 +1,211 @@
+"""Operators against brute force on small tables with nulls, empty and long texts, ties, repeats and extra columns."""
+
+import hashlib
+import random
+import re
+from collections import Counter, defaultdict
+
+import duckdb
+import numpy as np
+import pytest
+from pyspark.sql import functions as F
+
+from motifstream.llm import decontaminate, html_extract, language_id, license_scan, line_quality, ngram_join, packing, pii, substring_dedup, url_rules
+from motifstream.llm.fm_index import FmIndex
+
+SF = "/root/testdata/sf0.001"
+WORD = re.compile(r"[^\x20\x09-\x0D]+")
+
+
+@pytest.fixture(scope="module")
+def rows():
+    """Whole small table, and the awkward cases."""
+    docs = duckdb.sql(f"select doc_id, text from '{SF}/documents.parquet' order by 1").fetchall()[:120]
+    rng = random.Random(5)
+    words = [f"w{i}" for i in range(400)]
+    base = [rng.choice(words) for _ in range(120)]
+    extra = [None, "", "   \n ", "one", "a b c d", "A b C d", " ".join(base), " ".join(base), " ".join(base[:60] + ["X"] + base[61:]), " ".join(base[10:]), "la " * 3000, "Été où ça 12 » | x", " ".join(base[:40]) + " " + " ".join(words[:40])]
+    return docs + [(100_000 + i, t) for i, t in enumerate(extra)]
+
+
+@pytest.fixture(scope="module")
+def docs(spark, rows):
+    """Columns that clash with names used inside."""
+    return spark.createDataFrame([(i, t, "x", 1, "y") for i, t in rows], "doc_id bigint, text string, token string, size int, label string").repartition(3)
+
+
+@pytest.fixture(scope="module")
+def empty(docs):
+    return docs.filter("false")
+
+
+def lower(text):
+    return re.sub("[A-Z]", lambda m: m[0].lower(), text or "")
+
+
+def test_ngram_join(docs, rows, empty):
+    sets = {}
+    for i, t in rows:
+        w = WORD.findall(lower(t))
+        sets[i] = {tuple(w[j : j + 5]) for j in range(len(w) - 4)} if len(w) > 4 else {tuple(w)} if w else set()
+    parent = {i: i for i in sets}
+
+    def root(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for a in sets:
+        for b in sets:
+            if a < b and sets[a] and 100 * len(sets[a] & sets[b]) >= 75 * len(sets[a] | sets[b]):
+                x, y = sorted((root(a), root(b)))
+                parent[y] = x
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in ngram_join.jaccard_classes(docs, direct=2, later=2).collect()}
+    assert got == {i: (len(s), root(i)) for i, s in sets.items()}
+    assert ngram_join.jaccard_classes(empty).count() == 0
+
+
+def test_substring_dedup(docs, rows, empty):
+    words = {i: WORD.findall(t or "") for i, t in rows}
+    seen = Counter(tuple(w[j : j + 35]) for w in words.values() for j in range(len(w) - 34))
+    want = {}
+    for i, w in words.items():
+        gone = {j + x for j in range(len(w) - 34) if seen[tuple(w[j : j + 35])] > 1 for x in range(35)}
+        want[i] = (len(w), len(gone), " ".join(x for j, x in enumerate(w) if j not in gone))
+    got = {r["doc_id"]: (r["n_words"], r["n_removed"], r["kept"]) for r in substring_dedup.remove_repeats(docs).collect()}
+    assert got == want
+    assert substring_dedup.remove_repeats(empty).count() == 0
+
+
+def test_fm_index():
+    rng = np.random.default_rng(2)
+    for depth in (2, 5, 35):
+        parts = [rng.integers(1, 4, rng.integers(depth, 50)) for _ in range(30)]
+        text = np.concatenate([np.append(p, 0) for p in parts])
+        starts, lengths = np.cumsum([0] + [len(p) + 1 for p in parts])[:-1], np.array([len(p) for p in parts])
+        found = FmIndex(text, depth).stream(text, starts, lengths)
+        seen = Counter(tuple(p[i : i + depth]) for p in parts for i in range(len(p) - depth + 1))
+        assert all(found[s + i] == seen[tuple(p[i : i + depth])] for p, s in zip(parts, starts, strict=True) for i in range(len(p) - depth + 1))
+
+
+def test_language_id(spark, docs, empty):
+    table = spark.read.parquet(f"{SF}/documents.parquet")
+    model = language_id.train(table.filter("doc_id % 4 <> 2"))
+    got = language_id.predict(table.filter("doc_id % 4 = 2"), model)
+    assert got.filter("lang_pred = lang").count() >= 0.97 * got.count()
+    odd = {r["text"]: r for r in language_id.predict(docs, model).filter("doc_id >= 100000").collect()}
+    assert odd[None]["lang_pred"] == odd[""]["lang_pred"] == "und" and odd[None]["score"] == 0
+    assert all(0 <= r["score"] <= 1 for r in odd.values())
+    assert language_id.predict(empty, model).count() == 0
+    nothing = language_id.train(empty.withColumn("lang", F.lit("x")))
+    assert language_id.predict(docs, nothing).select("lang_pred").distinct().collect()[0][0] == "und"
+
+
+def test_html(spark):
+    page = "<html><body><nav><ul><li><a href=x>Home</a></ul></nav><article><h1>T &amp; U</h1><p>One  two<br>three <b>bold<p>Four &lt;p&gt; five.</article><div class='comments'>Me too</div><footer>c</footer><script>var x = '</p>';</script>"
+    assert html_extract.main_text(page) == "T & U\n\nOne two three bold\n\nFour <p> five."
+    plain = "<div class=menu><a>x</a><a>y</a></div><div><p>" + "Long text of the story, told in full. " * 5 + "<p>" + "And it goes on for a while. " * 5 + "</div>"
+    assert html_extract.main_text(plain).startswith("Long text") and "\n\nAnd it" in html_extract.main_text(plain) and "x" != html_extract.main_text(plain)[0]
+    for bad in (None, "", "<", "<<<>>>", "</p>", "<!--", "<p", "text only"):
+        assert isinstance(html_extract.main_text(bad), str)
+    got = html_extract.extract(spark.createDataFrame([(1, "u", None, "z"), (1, "u", None, "z")], "page_id bigint, url string, html string, text string")).collect()
+    assert [(r["text"], r["n_chars"]) for r in got] == [("", 0)] * 2
+
+
+def test_pii(spark, docs, rows):
+    texts = ["a b.c@d.e@f.g 1.2.3.4.5 300.1.1.1 4111 1111-1111 1111 and +1 (555) 010-9999", "@x.y a@b", "12" * 40, None]
+    for text in texts + [t for _, t in rows]:
+        want = []
+        for kind, pattern in enumerate((r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", r"[0-9]([\x20-]?[0-9])+", r"\+[0-9][\x20().0-9-]+[0-9]")):
+            for m in re.finditer(pattern, text or ""):
+                digits = re.sub("[^0-9]", "", m[0])
+                if kind == 0 or kind == 1 and all(int(x) <= 255 for x in m[0].split(".")) or kind == 2 and 12 <= len(digits) <= 19 and pii.luhn(digits) or kind == 3 and 9 <= len(digits) <= 15:
+                    want.append((m.start(), kind, m.end()))
+        assert [(s, pii.KINDS.index(k), e) for s, e, k in pii.base_spans(text or "")] == sorted(want)
+    mark = [(i, f"note {i} owner zebrafish writes from me@x.org today", "q") for i in range(5)] + [(i, f"other text number {i} says hello today", "q") for i in range(5, 40)]
+    out = {r["doc_id"]: r["text"] for r in pii.sanitise(spark.createDataFrame(mark, "doc_id bigint, text string, kind string")).collect()}
+    assert "me@x.org" not in out[0] and "zebrafish" not in out[0] and out[7] == mark[7][1]
+    assert hashlib.sha256(b"").hexdigest() == pii.find_pii(docs).filter("doc_id = 100000").first()["base_sha256"]
+
+
+def test_decontamination(spark):
+    items = duckdb.sql(f"select item_id, text from '{SF}/benchmark.parquet'").fetchall()
+    rng, texts = random.Random(3), []
+    for i, (k, body) in enumerate(items):
+        c = list(body)
+        for _ in range(int(0.04 * len(c))):
+            c[rng.randrange(len(c))] = rng.choice(["", "q", "e "])
+        texts += [(i, "before it all. " + body.upper() + " and after", k), (1000 + i, "before it all. " + "".join(c) + " and after", k), (2000 + i, "nothing of the kind here " * 20, None)]
+    bench = spark.createDataFrame(items + [(999, "tiny"), (998, None)], "item_id bigint, text string")
+    got = decontaminate.find_leaks(spark.createDataFrame(texts, "doc_id bigint, text string, want bigint"), bench, block=25).collect()
+    hit = {r["doc_id"]: r["want"] in [x["item_id"] for x in r["leaks"]] for r in got}
+    assert all(hit[i] for i in range(len(items))) and sum(hit[1000 + i] for i in range(len(items))) >= 0.9 * len(items)
+    assert not any(r["leaks"] for r in got if r["doc_id"] >= 2000)
+    assert decontaminate.best_distance(b"hello world", b"xx helo wurld yy", 4) == (2, 13)
+
+
+def test_packing(spark, docs, rows, empty):
+    path = packing.default_tokenizer()
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(path)
+    want = {i: len(t.encode(x or "", add_special_tokens=False).ids) + 1 for i, x in rows}
+    got = packing.pack(docs, path, capacity=512, large=32, part=20).collect()
+    size, where = defaultdict(int), defaultdict(list)
+    for r in got:
+        size[r["doc_id"]] += r["length"]
+        where[r["sequence_id"]].append((r["offset"], r["length"]))
+        assert r["length"] == 512 or r["start"] + r["length"] == want[r["doc_id"]]
+    assert size == want
+    for places in where.values():
+        end = 0
+        for o, n in sorted(places):
+            assert o == end
+            end += n
+        assert end <= 512
+    assert len(where) <= 1.1 * sum(want.values()) / 512 + 2
+    assert packing.pack(empty, path).count() == 0
+
+
+def test_url_rules(spark):
+    urls = ["http://A.example.org/es/x?q", "https://example.org/en/1.html#t", "http://org/", "http://com/fr/", "http://a.com/de/y", "http://xorg/", "no scheme", None, "http://a.com", "x://a.b.com/fr", "http://example.org/en/1.html#t"]
+    pages = spark.createDataFrame([(i, u, "h") for i, u in enumerate(urls)] + [(0, urls[0], "h")], "page_id bigint, url string, host string")
+    got = sorted(map(tuple, url_rules.judge(pages, url_rules.rule_table(spark, url_rules.RULES), salts=3).collect()), key=str)
+    con = duckdb.connect()
+    con.execute("create table pages(page_id bigint, url varchar)")
+    con.executemany("insert into pages values (?, ?)", [(r["page_id"], r["url"]) for r in pages.collect()])
+    assert got == sorted(con.sql(url_rules.ORACLE).fetchall(), key=str)
+    assert {r["verdict"] for r in url_rules.judge(pages, url_rules.rule_table(spark, [])).collect()} == {"allow"}
+
+
+def test_line_quality(docs, rows):
+    got = {r["doc_id"]: r for r in line_quality.clean_lines(docs).collect()}
+    for i, t in rows:
+        t = t or ""
+        w, lines = WORD.findall(t), [x for x in t.split("\n") if WORD.search(x)]
+        seen = Counter(tuple(w[j : j + 5]) for j in range(len(w) - 4))
+        n = len({j + x for j in range(len(w) - 4) if seen[tuple(w[j : j + 5])] > 1 for x in range(5)})
+        r = got[i]
+        assert (r["n_words"], r["word_chars"], r["n_symbols"], r["n_dup_lines"], r["n_repeat_words"]) == (len(w), sum(map(len, w)), len(re.findall(r"[#*$%&|<>]", t)), len(lines) - len(set(lines)), n)
+        assert r["base_failed"] == (len(w) < 10 or 100 * n > 20 * len(w)) and not (r["base_failed"] and r["kept"])
+
+
+def test_license_scan(spark):
+    texts = [(1, "Story. Released under the MIT License."), (2, None), (3, "x " * 500 + "This work is licensed under the GNU General Public License, version 3. " + "y " * 300), (4, "License to drive and under the sun."), (5, "")]
+    got = {r["doc_id"]: [m["name"] for m in r["matches"]] for r in license_scan.scan_licenses(spark.createDataFrame(texts, "doc_id bigint, text string")).collect()}
+    assert got == {1: ["MIT"], 2: [], 3: ["GPL-3.0"], 4: [], 5: []}
+
+
+def test_pipeline(spark):
+    import corpus_pipeline
+
+    docs, kept = spark.read.parquet(f"{SF}/documents.parquet"), None
+    for name, stage in corpus_pipeline.STAGES:
+        out = stage(spark, docs, SF)
+        if name != "best-fit packing":
+            assert out.columns == docs.columns
+            kept = out.checkpoint()
+            docs = kept
+    ids = {r["doc_id"] for r in out.select("doc_id").collect()}
+    assert ids == {r["doc_id"] for r in docs.select("doc_id").collect()} and 100 < len(ids) < 200
+    assert not docs.filter(F.col("text").rlike("[a-z0-9]@[a-z0-9]+[.]")).count()
