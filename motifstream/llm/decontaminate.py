@@ -23,6 +23,7 @@ import math
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -34,7 +35,7 @@ REACH, SHARED = 64, 12
 
 
 def _plain_bytes() -> np.ndarray:
-    """Lower-case letters, digits and all bytes over 127 stay, the rest is blank."""
+    """Letters, digits and all bytes over 127 stay, the rest is blank."""
     out = np.full(256, 32, np.uint8)
     for a, b in ((48, 58), (97, 123), (128, 256)):
         out[a:b] = np.arange(a, b)
@@ -224,7 +225,7 @@ def _leaks(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int,
         for batch in batches:
             earlier = batch.column(batch.num_columns - 1).to_pylist()
             out = []
-            for i, j, data, offsets in byte_chunks(batch.column(text_at)):
+            for i, j, data, offsets in byte_chunks(pc.utf8_lower(batch.column(text_at))):
                 found = [{x["item_id"]: x["distance"] for x in earlier[k]} for k in range(i, j)]
                 data, offsets = _plain(data, offsets)
                 if classes and len(data):
@@ -245,7 +246,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, *, text_col: str = "text",
     for b in range(blocks):
         part = []
         for r in items.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == b).collect():
-            raw = np.frombuffer(r["text"].encode(), np.uint8)
+            raw = np.frombuffer(pc.utf8_lower(r["text"]).as_py().encode(), np.uint8)
             body = _plain(raw, np.array([0, len(raw)]))[0].tobytes().strip(b" ")
             if len(body) >= Q:
                 part.append((r["item_id"], body))
