@@ -90,7 +90,7 @@ CATALOGUE = {
     "op_array_codegree": (lambda s, d: (lambda n: n.alias("x").join(n.alias("y"), F.col("x.src") < F.col("y.src")).select(F.col("x.src").alias("p"), F.col("y.src").alias("q"), F.size(F.array_intersect("x.nbrs", "y.nbrs")).cast("bigint").alias("x")).filter("x > 0"))(streams.neighbour_lists(_g(s, d))), _E + "SELECT p, q, count(*)::BIGINT AS x FROM w GROUP BY ALL"),
     "op_explode_pairs": (lambda s, d: __import__("motifstream.operators.moments", fromlist=["x"]).list_updates(streams.neighbour_lists(_g(s, d))).groupBy("p", "q").agg(F.count("*").alias("x")), _E + "SELECT p, q, count(*)::BIGINT AS x FROM w GROUP BY ALL"),
     "op_json_props": (lambda s, d: table(s, d, "events").groupBy(F.get_json_object("props", "$.k").cast("bigint").alias("k")).agg(F.count("*").alias("n")), "SELECT (props->>'$.k')::BIGINT AS k, count(*)::BIGINT AS n FROM events GROUP BY 1"),
-    "op_string_lines": (lambda s, d: table(s, d, "documents").select("doc_id", F.size(F.filter(F.split("text", "\n"), lambda x: F.length(F.trim(x)) > 10)).cast("bigint").alias("lines")), "SELECT doc_id, len(list_filter(string_split(text, chr(10)), x -> length(trim(x)) > 10))::BIGINT AS lines FROM documents"),
+    "op_string_lines": (lambda s, d: table(s, d, "documents").select("doc_id", F.size(F.filter(F.split("text", "\n"), lambda x: F.length(F.trim(x)) > 10)).cast("bigint").alias("lines")), "SELECT doc_id, len(list_filter(string_split(text, chr(10)), lambda x: length(trim(x)) > 10))::BIGINT AS lines FROM documents"),
     "op_date_buckets": (lambda s, d: table(s, d, "orders").groupBy(F.date_format("o_orderdate", "yyyy-MM").alias("month")).agg(F.count("*").alias("orders")), "SELECT strftime(o_orderdate, '%Y-%m') AS month, count(*)::BIGINT AS orders FROM orders GROUP BY 1"),
     "op_hash4": (lambda s, d: table(s, d, "lineitem").select(F.col("l_partkey").alias("k")).distinct().agg(F.sum(_hash("k")).alias("total"), F.min(_hash("k")).alias("least"), F.max(_hash("k")).alias("most")), None),
     "op_components": (_checkpointed(_components), f"WITH RECURSIVE e AS MATERIALIZED ({EDGES_SQL['near_docs']}), a AS MATERIALIZED (SELECT u AS src, v AS dst FROM e UNION ALL SELECT v, u FROM e), r(id, label) AS (SELECT DISTINCT src, src FROM a UNION SELECT a.dst, r.label FROM r JOIN a ON a.src = r.id WHERE r.label < a.dst) SELECT id, min(label)::BIGINT AS label FROM r GROUP BY id"),
