@@ -242,7 +242,7 @@ def _ranges(window: int):
     return run
 
 
-def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", window: int = 35, seed: int = 12, shard_words: int = 1 << 19, store: Scratch | None = None) -> DataFrame:
+def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", window: int = 35, seed: int = 12, shard_words: int = 1 << 18, store: Scratch | None = None) -> DataFrame:
     """doc_id, n_words, n_removed and kept (the words that stay, joined by one blank) of each row."""
     spark = docs.sparkSession
     store = store or Scratch(spark, "substring-dedup")
