@@ -60,11 +60,43 @@ def test_ngram_join(docs, rows, empty):
             if a < b and sets[a] and 100 * len(sets[a] & sets[b]) >= 75 * len(sets[a] | sets[b]):
                 x, y = sorted((root(a), root(b)))
                 parent[y] = x
-    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in ngram_join.jaccard_classes(docs, direct=2, later=2).collect()}
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in ngram_join.jaccard_classes(docs, direct=2).collect()}
     assert got == {i: (len(s), root(i)) for i, s in sets.items()}
     assert ngram_join.jaccard_classes(empty).count() == 0
 
 
+def test_ngram_join_on_many_near_copies(spark):
+    """Copies at all distances from an original, some of them sharing edits, and documents that share a passage only."""
+    rng = random.Random(11)
+    base = [f"b{i}" for i in range(150)]
+    passage = [f"p{i}" for i in range(30)]
+    texts = []
+    for _ in range(160):
+        w, edits = list(base), [f"e{rng.randrange(40)}" for _ in range(rng.randrange(0, 14))]
+        for e in edits:
+            w[rng.randrange(len(w)) if rng.random() < 0.6 else 7 * int(e[1:]) % 150] = e
+        texts.append(w[: rng.choice([150, 150, 140, 115])])
+    for i in range(60):
+        texts.append([f"q{i}-{j}" for j in range(rng.randrange(2, 30))] + passage + [f"r{i % 20}-{j}" for j in range(rng.randrange(0, 60))])
+    sets = [{tuple(w[j : j + 5]) for j in range(len(w) - 4)} for w in texts]
+    parent = list(range(len(sets)))
+
+    def root(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for a in range(len(sets)):
+        for b in range(a):
+            if 100 * len(sets[a] & sets[b]) >= 75 * len(sets[a] | sets[b]):
+                x, y = sorted((root(a), root(b)))
+                parent[y] = x
+    frame = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(texts)], "doc_id bigint, text string").repartition(4)
+    for options in ({"direct": 1, "sample": 3, "central": 1}, {}):
+        got = {r["doc_id"]: r["component_id"] for r in ngram_join.jaccard_classes(frame, **options).collect()}
+        assert got == {i: root(i) for i in range(len(sets))}
+
+
 def test_substring_dedup(docs, rows, empty):
     words = {i: WORD.findall(t or "") for i, t in rows}
     seen = Counter(tuple(w[j : j + 35]) for w in words.values() for j in range(len(w) - 34))
