@@ -5,8 +5,8 @@ n characters leaks if some part of the text is within `ratio` * n edits of it.
 
 1. A part that close shares at least n - q + 1 - q * edits of the item's runs of q characters, so
    only stretches with that many hits can matter (exact, for each class of item lengths).
-2. At the word starts of these stretches, windows of the items' size walk randomly through
-   their characters: every step writes the current character and moves on or stays by a hash of step and
+2. At every character of these stretches, windows of the items' size walk randomly through
+   their bytes: every step writes the current character and moves on or stays by a hash of step and
    character. Strings at a small edit distance fall into step and stay so, which turns edits into a few
    Hamming differences. Tables each sample `bits` steps; equal samples make a candidate. The number of
    tables follows from the target `recall`, and they are spread over several independent walks, since what
@@ -20,6 +20,7 @@ characters are no evidence and are passed over. Repeated rows are judged one by
 from __future__ import annotations
 
 import math
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
@@ -32,10 +33,13 @@ from .common import byte_chunks, mixed, read_table
 Q = 10
 #: Characters of a window that the samples lie in, and tables that share a walk.
 REACH, SHARED = 64, 12
+#: Windows that are embedded at once.
+BATCH = 1 << 13
 
 
+@cache
 def _plain_bytes() -> np.ndarray:
-    """Letters, digits and all bytes over 127 stay, the rest is blank."""
+    """ASCII letters and digits stay, as do bytes over 127; the rest is blank."""
     out = np.full(256, 32, np.uint8)
     for a, b in ((48, 58), (97, 123), (128, 256)):
         out[a:b] = np.arange(a, b)
@@ -43,13 +47,36 @@ def _plain_bytes() -> np.ndarray:
     return out
 
 
+@cache
+def _separators() -> np.ndarray:
+    """Code points that are neither letters nor digits."""
+    return np.array([not chr(i).isalnum() for i in range(0x110000)])
+
+
+def _lettered(data: np.ndarray) -> np.ndarray:
+    """All bytes of characters other than letters and digits become blanks."""
+    out = _plain_bytes()[data]
+    at = np.flatnonzero(data >= 0xC0)
+    if len(at):
+        first = data[at].astype(np.int32)
+        size = 2 + (first >= 0xE0) + (first >= 0xF0)
+        code = first & np.where(size == 2, 0x1F, np.where(size == 3, 0x0F, 0x07))
+        for j in range(1, 4):
+            code = np.where(size > j, code << 6 | data[np.minimum(at + j, len(data) - 1)] & 0x3F, code)
+        gone = _separators()[code]
+        at, size = at[gone], size[gone]
+        for j in range(4):
+            out[at[size > j] + j] = 32
+    return out
+
+
 def _plain(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Compared form of all rows; every row ends with a blank, runs of blanks are one."""
     padded = np.full(len(data) + len(offsets) - 1, 32, np.uint8)
     ends = offsets[1:] + np.arange(len(offsets) - 1)
     mask = np.ones(len(padded), bool)
     mask[ends] = False
-    padded[mask] = _plain_bytes()[data]
+    padded[mask] = _lettered(data)
     keep = np.ones(len(padded), bool)
     keep[1:] = (padded[1:] != 32) | (padded[:-1] != 32)
     keep[ends] = True
@@ -164,6 +191,18 @@ class _Class:
         return out
 
 
+def _merged(c: _Class, pairs: set[tuple[int, int]], starts: np.ndarray, owner: np.ndarray) -> list[tuple[int, int, int, int]]:
+    """(row, item, first, last): windows of a row that meet the same item at less than its size from each other."""
+    out: list[tuple[int, int, int, int]] = []
+    for k, w in sorted((k, w) for w, k in pairs):
+        row, at = int(owner[w]), int(starts[w])
+        if out and out[-1][:2] == (row, k) and at - out[-1][3] < len(c.items[k][1]):
+            out[-1] = (row, k, out[-1][2], at)
+        else:
+            out.append((row, k, at, at))
+    return out
+
+
 def _classes(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int) -> list[_Class]:
     out, part = [], []
     for item in sorted(items, key=lambda x: (len(x[1]), x[0])):
@@ -189,6 +228,7 @@ def _leaks(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int,
             runs = _runs_of(data)
             np.cumsum(seen[(runs >> np.uint64(42)).astype(np.int64)], out=hits[1 : len(runs) + 1])
             hits[len(runs) + 1 :] = hits[len(runs)]
+            firsts = (data != 32) & (data & 0xC0 != 0x80)
             total = hits[np.maximum(offsets[1:] - Q + 1, offsets[:-1])] - hits[offsets[:-1]]
             for c in classes:
                 rows = np.flatnonzero(total >= c.hits)
@@ -198,21 +238,19 @@ def _leaks(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int,
                 dense = np.zeros(len(data), bool)
                 dense[: len(data) - span + 1] = hits[span:] - hits[: len(hits) - span] >= c.hits
                 dense[len(data) - span + 1 :] = hits[-1] - hits[len(data) - span + 1 : -1] >= c.hits
-                wordy = np.empty(len(data), bool)
-                wordy[0], wordy[1:] = True, data[:-1] == 32
-                starts = np.flatnonzero(dense & wordy)
+                starts = np.flatnonzero(dense & firsts)
                 owner = np.searchsorted(offsets, starts, "right") - 1
                 good = total[owner] >= c.hits
                 starts, owner = starts[good], owner[good]
-                for i in range(0, len(starts), 1 << 15):
-                    some = starts[i : i + (1 << 15)]
-                    for w, k in sorted(c.candidates(data, some)):
-                        row, (item, body) = int(owner[i + w]), c.items[k]
+                for i in range(0, len(starts), BATCH):
+                    some = starts[i : i + BATCH]
+                    for row, k, first, last in _merged(c, c.candidates(data, some), some, owner[i : i + BATCH]):
+                        item, body = c.items[k]
                         if item in found[row]:
                             continue
                         most = int(ratio * len(body))
-                        lo = max(int(offsets[row]), int(some[w]) - most)
-                        hi = min(int(offsets[row + 1]), int(some[w]) + len(body) + 2 * most + 1)
+                        lo = max(int(offsets[row]), first - most)
+                        hi = min(int(offsets[row + 1]), last + len(body) + 2 * most + 1)
                         # The part has to share enough runs with this very item.
                         here = runs[lo : max(lo, hi - Q + 1)]
                         own = c.runs[k]

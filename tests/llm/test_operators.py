@@ -176,6 +176,16 @@ def test_decontamination(spark):
     assert decontaminate.best_distance(b"hello world", b"xx helo wurld yy", 4) == (2, 13)
 
 
+def test_decontamination_after_any_character(spark):
+    """Verbatim items are found whatever stands before them, and whatever separates their words."""
+    items = duckdb.sql(f"select item_id, text from '{SF}/benchmark.parquet'").fetchall()
+    shapes = ["he wrote “{}” then", "word\u00a0{} x", "中" * 30 + "{}" + "中" * 30, "—{}…", "é{}é"]
+    texts = [(100 * i + j, shape.format(body), k) for i, (k, body) in enumerate(items) for j, shape in enumerate([*shapes, "{}"])]
+    texts = [(i, t.replace(" ", "。" if i % 100 == 5 else " "), k) for i, t, k in texts]
+    got = decontaminate.find_leaks(spark.createDataFrame(texts, "doc_id bigint, text string, want bigint"), spark.createDataFrame(items, "item_id bigint, text string")).collect()
+    assert all({x["item_id"]: x["distance"] for x in r["leaks"]}.get(r["want"]) == 0 for r in got)
+
+
 def test_packing(spark, docs, rows, empty):
     path = packing.default_tokenizer()
     from tokenizers import Tokenizer
