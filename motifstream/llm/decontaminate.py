@@ -5,12 +5,13 @@ n characters leaks if some part of the text is within `ratio` * n edits of it.
 
 1. A part that close shares at least n - q + 1 - q * edits of the item's runs of q characters, so
    only stretches with that many hits can matter (exact, for each class of item lengths).
-2. At every character of these stretches, windows of the items' size walk randomly through
-   their bytes: every step writes the current character and moves on or stays by a hash of step and
+2. An item is covered by segments of up to `SEGMENT` bytes, as are the stretches by windows of this size
+   from each of their characters. Since the segments hold all of the item, one of them has no more than
+   its share of the edits wherever these stand. Segments and windows walk randomly through their bytes: every step writes the current character and moves on or stays by a hash of step and
    character. Strings at a small edit distance fall into step and stay so, which turns edits into a few
    Hamming differences. Tables each sample `bits` steps; equal samples make a candidate. The number of
    tables follows from the target `recall`, and they are spread over several independent walks, since what
-   fails is mostly a walk that falls out of step early. Samples lie in the first `REACH` characters. Equal strings always meet.
+   fails is mostly a walk that falls out of step early. Equal strings always meet.
 3. Candidates are verified by the exact edit distance to the best part of the stretch (bit-parallel).
 
 Items come to the workers in blocks of at most `block` items. Null or empty text: no leak. Items with fewer than q
@@ -31,8 +32,8 @@ from pyspark.sql import functions as F
 from .common import byte_chunks, mixed, read_table
 
 Q = 10
-#: Characters of a window that the samples lie in, and tables that share a walk.
-REACH, SHARED = 64, 12
+#: Bytes of a segment at most, and tables that share a walk.
+SEGMENT, SHARED = 64, 12
 #: Windows that are embedded at once.
 BATCH = 1 << 13
 
@@ -162,6 +163,20 @@ def tables_for(recall: float, ratio: float, bits: int) -> int:
     return max(1, math.ceil(math.log(1 - recall) / math.log(1 - agree))) if agree < 1 else 1
 
 
+def _segments(body: bytes, size: int) -> list[int]:
+    """Places from which segments of a size cover the item; all at characters other than blanks, so up to four bytes at its end may be left."""
+    last = len(body) - size
+    while body[last] == 32 or body[last] & 0xC0 == 0x80:
+        last -= 1
+    out, at = [0], 0
+    while at < last:
+        at = min(at + size, last)
+        while body[at] == 32 or body[at] & 0xC0 == 0x80:
+            at -= 1
+        out.append(at)
+    return out
+
+
 class _Class:
     """Items of similar length."""
 
@@ -171,16 +186,18 @@ class _Class:
         self.span = self.most + int(ratio * self.most) + 1
         self.hits = max(1, min(len(b) - Q + 1 - Q * int(ratio * len(b)) for _, b in items))
         self.runs = [np.unique(_runs_of(np.frombuffer(b, np.uint8))) for _, b in items]
-        self.size = min(REACH, self.least)
+        self.size = min(SEGMENT, self.least)
         self.plans = _plans(self.size, tables, bits)
         data = np.frombuffer(b"".join(b for _, b in items), np.uint8)
-        ends = np.cumsum([len(b) for _, b in items])
-        keys = _walks(data, ends - np.array([len(b) for _, b in items]), self.size, self.plans)
+        begins = np.cumsum([0] + [len(b) for _, b in items])
+        #: Segments as (item, place of the segment in it).
+        self.segments = [(k, at) for k, (_, b) in enumerate(items) for at in _segments(b, self.size)]
+        keys = _walks(data, np.array([begins[k] + at for k, at in self.segments]), self.size, self.plans)
         order = np.argsort(keys, axis=0, kind="stable")
         self.order, self.keys = order, np.take_along_axis(keys, order, axis=0)
 
     def candidates(self, data: np.ndarray, starts: np.ndarray) -> set[tuple[int, int]]:
-        """(window, item) pairs that meet in some table."""
+        """(window, segment) pairs that meet in some table."""
         out, keys = set(), _walks(data, starts, self.size, self.plans)
         for table in range(keys.shape[1]):
             column = self.keys[:, table]
@@ -192,10 +209,10 @@ class _Class:
 
 
 def _merged(c: _Class, pairs: set[tuple[int, int]], starts: np.ndarray, owner: np.ndarray) -> list[tuple[int, int, int, int]]:
-    """(row, item, first, last): windows of a row that meet the same item at less than its size from each other."""
+    """(row, item, first, last): where the item would start in a row by its segments' windows, at less than its size from each other."""
     out: list[tuple[int, int, int, int]] = []
-    for k, w in sorted((k, w) for w, k in pairs):
-        row, at = int(owner[w]), int(starts[w])
+    begins = ((k, int(owner[w]), int(starts[w]) - place) for w, segment in pairs for k, place in [c.segments[segment]])
+    for k, row, at in sorted(begins):
         if out and out[-1][:2] == (row, k) and at - out[-1][3] < len(c.items[k][1]):
             out[-1] = (row, k, out[-1][2], at)
         else:
@@ -238,6 +255,10 @@ def _leaks(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int,
                 dense = np.zeros(len(data), bool)
                 dense[: len(data) - span + 1] = hits[span:] - hits[: len(hits) - span] >= c.hits
                 dense[len(data) - span + 1 :] = hits[-1] - hits[len(data) - span + 1 : -1] >= c.hits
+                # Windows of all segments of a part that starts at a dense place.
+                ahead = np.zeros(len(data) + 1, np.int32)
+                np.cumsum(dense, out=ahead[1:])
+                dense = ahead[1:] > ahead[np.maximum(np.arange(1, len(data) + 1) - span, 0)]
                 starts = np.flatnonzero(dense & firsts)
                 owner = np.searchsorted(offsets, starts, "right") - 1
                 good = total[owner] >= c.hits
@@ -249,7 +270,7 @@ def _leaks(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int,
                         if item in found[row]:
                             continue
                         most = int(ratio * len(body))
-                        lo = max(int(offsets[row]), first - most)
+                        lo = max(int(offsets[row]), first - 2 * most)
                         hi = min(int(offsets[row + 1]), last + len(body) + 2 * most + 1)
                         # The part has to share enough runs with this very item.
                         here = runs[lo : max(lo, hi - Q + 1)]

@@ -186,6 +186,21 @@ def test_decontamination_after_any_character(spark):
     assert all({x["item_id"]: x["distance"] for x in r["leaks"]}.get(r["want"]) == 0 for r in got)
 
 
+@pytest.mark.parametrize("lo, hi", [(0, 0.12), (0, 0.3), (0.35, 0.65), (0.7, 1), (0, 1)])
+def test_decontamination_with_all_edits_in_one_place(spark, lo, hi):
+    """As many edits as an item may have (7.5 %), wherever they stand."""
+    items = duckdb.sql(f"select item_id, text from '{SF}/benchmark.parquet'").fetchall()
+    rng, texts = random.Random(4), []
+    for k, body in items * 3:
+        c, edits = list(body), int(0.075 * len(" ".join(re.findall("[a-z0-9]+", body.lower()))))
+        places = [i for i in range(int(lo * len(c)), int(hi * len(c))) if c[i].isascii() and c[i].isalnum()]
+        for i in rng.sample(places, min(edits, len(places))):
+            c[i] = rng.choice("qxzj")
+        texts.append((len(texts), "before it all. " + "".join(c) + " and after", k))
+    got = decontaminate.find_leaks(spark.createDataFrame(texts, "doc_id bigint, text string, want bigint"), spark.createDataFrame(items, "item_id bigint, text string")).collect()
+    assert sum(r["want"] in [x["item_id"] for x in r["leaks"]] for r in got) >= 0.95 * len(texts)
+
+
 def test_packing(spark, docs, rows, empty):
     path = packing.default_tokenizer()
     from tokenizers import Tokenizer
