@@ -3,19 +3,20 @@
 Texts and items are compared in lower case, with runs of anything but letters and digits as one blank. An item of
 n characters leaks if some part of the text is within `ratio` * n edits of it.
 
-1. A part that close shares at least n - q + 1 - q * edits of the item's runs of q characters, so
-   only stretches with that many hits can matter (exact, for each class of item lengths).
+1. A part that close shares at least n - q + 1 - q * edits of the item's runs of q bytes, so
+   only stretches with that many hits of one item can matter. q falls with the items' length, so that this is one run at
+   least for every item (exact): first blocks are counted for a class of item lengths, then hits for each item.
 2. An item is covered by segments of up to `SEGMENT` bytes, as are the stretches by windows of this size
    from each of their characters. Since the segments hold all of the item, one of them has no more than
-   its share of the edits wherever these stand. Segments and windows walk randomly through their bytes: every step writes the current character and moves on or stays by a hash of step and
-   character. Strings at a small edit distance fall into step and stay so, which turns edits into a few
+   its share of the edits wherever these stand. Segments and windows walk randomly through their bytes: every
+   step writes the current byte and moves on or stays by a hash of step and byte. Strings at a small edit distance fall into step and stay so, which turns edits into a few
    Hamming differences. Tables each sample `bits` steps; equal samples make a candidate. The number of
    tables follows from the target `recall`, and they are spread over several independent walks, since what
    fails is mostly a walk that falls out of step early. Equal strings always meet.
 3. Candidates are verified by the exact edit distance to the best part of the stretch (bit-parallel).
 
-Items come to the workers in blocks of at most `block` items. Null or empty text: no leak. Items with fewer than q
-characters are no evidence and are passed over. Repeated rows are judged one by one, long texts whole.
+Items come to the workers in blocks of at most `block` items. Null or empty text: no leak. Items with fewer than
+10 bytes are no evidence and are passed over. Repeated rows are judged one by one, long texts whole.
 """
 
 from __future__ import annotations
@@ -31,7 +32,8 @@ from pyspark.sql import functions as F
 
 from .common import byte_chunks, mixed, read_table
 
-Q = 10
+#: Bytes an item has at least, and bytes of a run at most.
+LEAST, Q = 10, 8
 #: Bytes of a segment at most, and tables that share a walk.
 SEGMENT, SHARED = 64, 12
 #: Windows that are embedded at once.
@@ -85,32 +87,57 @@ def _plain(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarra
     return padded[keep], kept[np.concatenate([[0], ends + 1])]
 
 
-def _runs_of(data: np.ndarray) -> np.ndarray:
-    """Hash of the Q bytes from each place."""
-    n = len(data) - Q + 1
+def _runs_of(data: np.ndarray, q: int) -> np.ndarray:
+    """Hash of the q bytes (8 at most) from each place; different runs have different ones."""
+    n = len(data) - q + 1
     if n <= 0:
         return np.zeros(0, np.uint64)
-    value, more = np.zeros(n, np.uint64), np.zeros(n, np.uint64)
-    for j in range(8):
+    value = np.zeros(n, np.uint64)
+    for j in range(q):
         value |= data[j : j + n].astype(np.uint64) << np.uint64(8 * j)
-    for j in range(8, Q):
-        more |= data[j : j + n].astype(np.uint64) << np.uint64(8 * (j - 8))
-    return mixed(mixed(value) + more)
+    return mixed(value)
+
+
+def _shared(n: int, edits: int, q: int) -> int:
+    """Runs of q bytes that an item of n bytes shares at least with a part so many edits away."""
+    return n - q + 1 - q * edits
+
+
+def _run_length(items: list[tuple[int, bytes]], ratio: float) -> int:
+    """The longest runs of which a tenth as many as bytes, and one at least, must be shared by every item."""
+    sizes = {len(b) for _, b in items}
+    return next((q for q in range(Q, 1, -1) if all(_shared(n, int(ratio * n), q) >= max(1, n // 10) for n in sizes)), 1)
+
+
+def _stretches(hit: np.ndarray, need: int, span: int) -> np.ndarray:
+    """Places of the hits, without those in blocks of 64 places around which no `span` places can hold `need` hits."""
+    padded = np.zeros(-(-len(hit) // 64) * 64, bool)
+    padded[: len(hit)] = hit
+    counts = np.bitwise_count(np.packbits(padded).view(np.uint64)).astype(np.int64)
+    blocks, wide = len(counts), span // 64 + 2
+    sums, ahead, at = np.concatenate([[0], np.cumsum(counts)]), np.zeros(blocks + 1, np.int64), np.arange(blocks)
+    np.cumsum(sums[np.minimum(at + wide, blocks)] - sums[at] >= need, out=ahead[1:])
+    near = np.flatnonzero((ahead[1:] > ahead[np.maximum(at + 1 - wide, 0)]) & (counts > 0))
+    block, place = np.nonzero(padded.reshape(-1, 64)[near])
+    return near[block] * 64 + place
 
 
 def _walks(data: np.ndarray, starts: np.ndarray, size: int, plans: list[tuple]) -> np.ndarray:
     """Table keys of the embedded windows of `size` bytes: a row for each window."""
-    padded = np.concatenate([data, np.zeros(1, np.uint8)])
-    ends = np.minimum(starts + size, len(data))
-    out = []
+    # A row of bytes for each window, closed by zeros.
+    texts = np.zeros((len(starts), size + 1), np.uint8)
+    padded = np.concatenate([data, np.zeros(size, np.uint8)])
+    texts[:, :size] = np.lib.stride_tricks.sliding_window_view(padded, size)[starts]
+    texts, begins = texts.ravel(), (np.arange(len(starts)) * (size + 1)).astype(np.int32)
+    ends, out = begins + np.int32(size), []
     for moves, owners, weights, tables in plans:
-        at, keys = starts.astype(np.int64).copy(), np.zeros((tables, len(starts)), np.uint64)
+        at, keys = begins.copy(), np.zeros((tables, len(starts)), np.uint64)
         for step in range(len(moves)):
-            c = padded[np.where(at < ends, at, len(data))]
-            wide = c.astype(np.uint64) + np.uint64(1)
+            c = texts.take(at)
+            wide = c.astype(np.uint64) + np.uint64(1) if owners[step] else None
             for table, weight in zip(owners[step], weights[step], strict=True):
                 keys[table] += wide * weight
-            at += moves[step][c]
+            np.minimum(at + moves[step].take(c), ends, out=at)
         out.append(keys)
     return np.concatenate(out).T
 
@@ -127,7 +154,7 @@ def _plans(size: int, tables: int, bits: int) -> list[tuple]:
             for step in rng.choice(steps, min(bits, steps), replace=False):
                 owners[step].append(table)
                 weights[step].append(np.uint64(int(rng.integers(1, 1 << 62)) * 2 + 1))
-        out.append((rng.integers(0, 2, (steps, 256)), owners, weights, here))
+        out.append((rng.integers(0, 2, (steps, 256)).astype(np.int32), owners, weights, here))
     return out
 
 
@@ -183,9 +210,16 @@ class _Class:
     def __init__(self, items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int):
         self.items = items
         self.least, self.most = len(items[0][1]), len(items[-1][1])
-        self.span = self.most + int(ratio * self.most) + 1
-        self.hits = max(1, min(len(b) - Q + 1 - Q * int(ratio * len(b)) for _, b in items))
-        self.runs = [np.unique(_runs_of(np.frombuffer(b, np.uint8))) for _, b in items]
+        self.span, self.q = self.most + int(ratio * self.most) + 1, _run_length(items, ratio)
+        self.lengths = np.array([len(b) for _, b in items])
+        self.edits = (ratio * self.lengths).astype(np.int64)
+        self.needs = _shared(self.lengths, self.edits, self.q)
+        # Which items have a run: entries owners[first[i] : first[i + 1]] for runs[i].
+        self.own = own = [np.unique(_runs_of(np.frombuffer(b, np.uint8), self.q)) for _, b in items]
+        runs, owners = np.concatenate(own), np.repeat(np.arange(len(own)), [len(x) for x in own])
+        order = np.argsort(runs, kind="stable")
+        self.runs, counts = np.unique(runs, return_counts=True)
+        self.owners, self.first = owners[order], np.concatenate([[0], np.cumsum(counts)])
         self.size = min(SEGMENT, self.least)
         self.plans = _plans(self.size, tables, bits)
         data = np.frombuffer(b"".join(b for _, b in items), np.uint8)
@@ -196,28 +230,56 @@ class _Class:
         order = np.argsort(keys, axis=0, kind="stable")
         self.order, self.keys = order, np.take_along_axis(keys, order, axis=0)
 
-    def candidates(self, data: np.ndarray, starts: np.ndarray) -> set[tuple[int, int]]:
-        """(window, segment) pairs that meet in some table."""
-        out, keys = set(), _walks(data, starts, self.size, self.plans)
+    def windows(self, runs: np.ndarray, hit: np.ndarray, firsts: np.ndarray, offsets: np.ndarray) -> np.ndarray:
+        """Places from which the segments of some item may start, if hits of runs are where `hit` says or fewer."""
+        at = _stretches(hit, int(self.needs.min()), self.span)
+        place = np.minimum(np.searchsorted(self.runs, runs[at]), len(self.runs) - 1)
+        real = self.runs[place] == runs[at]
+        at, place = at[real], place[real]
+        row = np.searchsorted(offsets, at, "right") - 1
+        inside = at + self.q <= offsets[row + 1]
+        at, place, row = at[inside], place[inside], row[inside]
+        many = self.first[place + 1] - self.first[place]
+        item = self.owners[np.repeat(self.first[place] - np.cumsum(many) + many, many) + np.arange(many.sum())]
+        at, row = np.repeat(at, many), np.repeat(row, many)
+        order = np.argsort(item, kind="stable")
+        item, at, row = item[order], at[order], row[order]
+        # So many hits of one item as it needs, near enough to each other for one part.
+        ahead = np.arange(len(at)) + self.needs[item] - 1
+        last = np.minimum(ahead, max(0, len(at) - 1))
+        wide = self.lengths[item] + self.edits[item]
+        good = (ahead < len(at)) & (item[last] == item) & (row[last] == row) & (at[last] - at + self.q <= wide)
+        lo = np.maximum(offsets[row], at[last] + self.q - wide - self.edits[item])[good]
+        hi = np.minimum(offsets[row + 1], at + wide - self.size + 1)[good]
+        change = np.zeros(len(firsts) + 1, np.int32)
+        np.add.at(change, lo, 1)
+        np.add.at(change, hi, -1)
+        return np.flatnonzero((np.cumsum(change[:-1]) > 0) & firsts) if len(lo) else np.zeros(0, np.int64)
+
+    def candidates(self, data: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Windows and segments that meet in some table."""
+        out, keys = [], _walks(data, starts, self.size, self.plans)
         for table in range(keys.shape[1]):
-            column = self.keys[:, table]
-            lo, hi = np.searchsorted(column, keys[:, table], "left"), np.searchsorted(column, keys[:, table], "right")
-            for w in np.flatnonzero(hi > lo).tolist():
-                for k in self.order[lo[w] : hi[w], table].tolist():
-                    out.add((w, k))
-        return out
+            column, mine = self.keys[:, table], keys[:, table]
+            lo = np.minimum(np.searchsorted(column, mine), len(column) - 1)
+            w = np.flatnonzero(column[lo] == mine)
+            lo, many = lo[w], np.searchsorted(column, mine[w], "right") - lo[w]
+            segment = self.order[np.repeat(lo - np.cumsum(many) + many, many) + np.arange(many.sum()), table]
+            out.append(np.repeat(w, many) * len(column) + segment)
+        return np.divmod(np.unique(np.concatenate(out)), len(self.segments))
 
 
-def _merged(c: _Class, pairs: set[tuple[int, int]], starts: np.ndarray, owner: np.ndarray) -> list[tuple[int, int, int, int]]:
+def _merged(c: _Class, windows: np.ndarray, segments: np.ndarray, starts: np.ndarray, owner: np.ndarray) -> list[tuple[int, int, int, int]]:
     """(row, item, first, last): where the item would start in a row by its segments' windows, at less than its size from each other."""
-    out: list[tuple[int, int, int, int]] = []
-    begins = ((k, int(owner[w]), int(starts[w]) - place) for w, segment in pairs for k, place in [c.segments[segment]])
-    for k, row, at in sorted(begins):
-        if out and out[-1][:2] == (row, k) and at - out[-1][3] < len(c.items[k][1]):
-            out[-1] = (row, k, out[-1][2], at)
-        else:
-            out.append((row, k, at, at))
-    return out
+    if not len(windows):
+        return []
+    item, place = np.array(c.segments)[segments].T
+    row, at = owner[windows], starts[windows] - place
+    order = np.lexsort((at, row, item))
+    item, row, at = item[order], row[order], at[order]
+    first = np.flatnonzero(np.concatenate([[True], (item[1:] != item[:-1]) | (row[1:] != row[:-1]) | (at[1:] - at[:-1] >= c.lengths[item[1:]])]))
+    last = np.append(first[1:], len(at)) - 1
+    return list(zip(row[first].tolist(), item[first].tolist(), at[first].tolist(), at[last].tolist(), strict=True))
 
 
 def _classes(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int) -> list[_Class]:
@@ -235,37 +297,22 @@ def _leaks(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int,
 
     def run(batches):
         classes = _classes(items, ratio, tables, bits)
-        seen = np.zeros(1 << 22, bool)
-        for c in classes:
-            for _, b in c.items:
-                seen[(_runs_of(np.frombuffer(b, np.uint8)) >> np.uint64(42)).astype(np.int64)] = True
+        seen = [np.zeros(1 << max(20, (16 * len(c.runs)).bit_length()), bool) for c in classes]
+        for c, slots in zip(classes, seen, strict=True):
+            slots[(c.runs & np.uint64(len(slots) - 1)).astype(np.int64)] = True
 
         def search(data, offsets, found):
-            hits = np.zeros(len(data) + 1, np.int32)
-            runs = _runs_of(data)
-            np.cumsum(seen[(runs >> np.uint64(42)).astype(np.int64)], out=hits[1 : len(runs) + 1])
-            hits[len(runs) + 1 :] = hits[len(runs)]
             firsts = (data != 32) & (data & 0xC0 != 0x80)
-            total = hits[np.maximum(offsets[1:] - Q + 1, offsets[:-1])] - hits[offsets[:-1]]
-            for c in classes:
-                rows = np.flatnonzero(total >= c.hits)
-                if not len(rows):
+            runs = {q: _runs_of(data, q) for q in {c.q for c in classes}}
+            for c, slots in zip(classes, seen, strict=True):
+                if not len(runs[c.q]):
                     continue
-                span = min(c.span, len(data))
-                dense = np.zeros(len(data), bool)
-                dense[: len(data) - span + 1] = hits[span:] - hits[: len(hits) - span] >= c.hits
-                dense[len(data) - span + 1 :] = hits[-1] - hits[len(data) - span + 1 : -1] >= c.hits
-                # Windows of all segments of a part that starts at a dense place.
-                ahead = np.zeros(len(data) + 1, np.int32)
-                np.cumsum(dense, out=ahead[1:])
-                dense = ahead[1:] > ahead[np.maximum(np.arange(1, len(data) + 1) - span, 0)]
-                starts = np.flatnonzero(dense & firsts)
+                hit = slots[(runs[c.q] & np.uint64(len(slots) - 1)).view(np.int64)]
+                starts = c.windows(runs[c.q], hit, firsts, offsets)
                 owner = np.searchsorted(offsets, starts, "right") - 1
-                good = total[owner] >= c.hits
-                starts, owner = starts[good], owner[good]
                 for i in range(0, len(starts), BATCH):
                     some = starts[i : i + BATCH]
-                    for row, k, first, last in _merged(c, c.candidates(data, some), some, owner[i : i + BATCH]):
+                    for row, k, first, last in _merged(c, *c.candidates(data, some), some, owner[i : i + BATCH]):
                         item, body = c.items[k]
                         if item in found[row]:
                             continue
@@ -273,10 +320,9 @@ def _leaks(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int,
                         lo = max(int(offsets[row]), first - 2 * most)
                         hi = min(int(offsets[row + 1]), last + len(body) + 2 * most + 1)
                         # The part has to share enough runs with this very item.
-                        here = runs[lo : max(lo, hi - Q + 1)]
-                        own = c.runs[k]
+                        here, own = runs[c.q][lo : max(lo, hi - c.q + 1)], c.own[k]
                         place = np.minimum(np.searchsorted(own, here), len(own) - 1)
-                        if np.count_nonzero(own[place] == here) < len(body) - Q + 1 - Q * most:
+                        if np.count_nonzero(own[place] == here) < c.needs[k]:
                             continue
                         if near := best_distance(body, data[lo:hi].tobytes(), most):
                             found[row][item] = near[0]
@@ -296,8 +342,8 @@ def _leaks(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int,
     return run
 
 
-def find_leaks(docs: DataFrame, benchmark: DataFrame, *, text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", ratio: float = 0.08, recall: float = 0.95, bits: int = 6, block: int = 20_000) -> DataFrame:
-    """The rows of docs with a column `leaks`: an array of (item_id, distance)."""
+def find_leaks(docs: DataFrame, benchmark: DataFrame, *, text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", ratio: float = 0.1, recall: float = 0.95, bits: int = 6, block: int = 20_000) -> DataFrame:
+    """The rows of docs with a column `leaks`: an array of (item_id, distance). ratio: below 1."""
     items = benchmark.select(F.col(item_col).cast("bigint").alias("item_id"), F.col(item_text_col).cast("string").alias("text")).filter("item_id is not null and text is not null").distinct()
     blocks = max(1, -(-items.count() // block))
     out = docs.withColumn("leaks", F.expr("cast(array() as array<struct<item_id:bigint,distance:bigint>>)"))
@@ -307,7 +353,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, *, text_col: str = "text",
         for r in items.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == b).collect():
             raw = np.frombuffer(pc.utf8_lower(r["text"]).as_py().encode(), np.uint8)
             body = _plain(raw, np.array([0, len(raw)]))[0].tobytes().strip(b" ")
-            if len(body) >= Q:
+            if len(body) >= LEAST:
                 part.append((r["item_id"], body))
         out = out.mapInArrow(_leaks(part, ratio, tables_for(recall, ratio, bits), bits, at), out.schema)
     return out

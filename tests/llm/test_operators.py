@@ -201,6 +201,28 @@ def test_decontamination_with_all_edits_in_one_place(spark, lo, hi):
     assert sum(r["want"] in [x["item_id"] for x in r["leaks"]] for r in got) >= 0.95 * len(texts)
 
 
+def test_decontamination_up_to_a_tenth(spark):
+    """Short items with their edits spread so that no long run is left, and longer ones with nearly a tenth of edits."""
+    rng, items, texts = random.Random(6), [], []
+    for n in [*range(10, 45), *range(50, 400, 25)] * 3:
+        body = "".join(rng.choice("abcdefghijklmnoprstuvw") for _ in range(n))
+        edits, c = n // 10, list(body)
+        for e in range(edits):
+            c[(e + 1) * n // (edits + 1)] = rng.choice("xyz")
+        items.append((len(items), body))
+        texts.append((len(texts), "zz " * 40 + "".join(c) + " zz" * 40, n))
+    got = decontaminate.find_leaks(spark.createDataFrame(texts, "doc_id bigint, text string, n bigint"), spark.createDataFrame(items, "item_id bigint, text string")).collect()
+    found = {(r["doc_id"], x["item_id"]): x["distance"] for r in got for x in r["leaks"]}
+    hit = [found.get((i, i)) == n // 10 for i, _, n in texts]
+    assert sum(hit) >= 0.95 * len(hit)
+    # The filter drops no part that is near enough.
+    for item in items:
+        c = decontaminate._Class([(item[0], item[1].encode())], 0.1, 1, 6)
+        own = c.runs.tolist()
+        data = np.frombuffer(texts[item[0]][1].encode(), np.uint8)
+        assert c.needs[0] >= 1 and np.isin(decontaminate._runs_of(data, c.q), own).sum() >= c.needs[0]
+
+
 def test_packing(spark, docs, rows, empty):
     path = packing.default_tokenizer()
     from tokenizers import Tokenizer
