@@ -16,11 +16,12 @@ import hashlib
 import re
 from collections import Counter
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, bit_filter, read_table
+from .common import Scratch, bit_filter, in_filter, read_table
 from .substring_dedup import _flagged
 
 KINDS = ("email", "ip", "card", "phone", "term")
@@ -116,16 +117,22 @@ def _scan(reach: int):
     return run
 
 
-def _term_counts(terms: set[str]):
-    """How many texts of a task have each of the terms."""
+def _term_counts(terms: set[str], copied: bytes, size: int):
+    """How many texts of a task have each of the terms; those of texts that may have copies singly, with their print."""
 
     def run(batches):
-        counts = Counter()
+        counts, bits = Counter(), np.frombuffer(copied, np.uint64)
         for batch in batches:
-            for text in batch.column(0).to_pylist():
-                if text:
-                    counts.update(terms.intersection(_TERM.findall(text.lower())))
-        yield pa.RecordBatch.from_arrays([pa.array(list(counts), pa.string()), pa.array(list(counts.values()), pa.int64())], ["term", "n"])
+            maybe, prints, here = in_filter(bits, size, batch.column(0).to_numpy()), [], []
+            for print_, text, several in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), maybe.tolist(), strict=True):
+                found = terms.intersection(_TERM.findall(text.lower())) if text else ()
+                if several:
+                    prints += [print_] * len(found)
+                    here += found
+                else:
+                    counts.update(found)
+            yield pa.RecordBatch.from_arrays([pa.array(prints, pa.int64()), pa.array(here, pa.string()), pa.array([1] * len(here), pa.int64())], ["print", "term", "n"])
+        yield pa.RecordBatch.from_arrays([pa.nulls(len(counts), pa.int64()), pa.array(list(counts), pa.string()), pa.array(list(counts.values()), pa.int64())], ["print", "term", "n"])
 
     return run
 
@@ -137,13 +144,17 @@ def disclosures(texts: DataFrame, found: DataFrame, store: Scratch, *, support:
     if joint.isEmpty():
         return joint.select("entity", "term", F.lit(0.0).alias("share"))
     terms = store.keep(joint.select("term").distinct(), "terms")
+    prints = store.keep(found.groupBy("print").agg(F.count("*").alias("copies")), "prints")
     if terms.count() <= broadcast_rows:
-        counted = texts.select("text").mapInArrow(_term_counts({r["term"] for r in terms.collect()}), "term string, n bigint").groupBy("term").agg(F.sum("n").alias("of_term"))
+        copied = prints.filter("copies > 1")
+        bits, size = bit_filter(copied, "print", copied.count())
+        counted = texts.select("print", "text").mapInArrow(_term_counts({r["term"] for r in terms.collect()}, bits, size), "print bigint, term string, n bigint")
+        counted = counted.groupBy("print", "term").agg(F.when(F.col("print").isNull(), F.sum("n")).otherwise(1).alias("n")).groupBy("term").agg(F.sum("n").alias("of_term"))
     else:  # too many to send around: count every term, then join
-        words = texts.select(F.explode(F.array_distinct(F.split(F.lower("text"), "[^\\p{L}]+"))).alias("term"))
-        counted = words.groupBy("term").agg(F.count("*").alias("of_term")).join(terms, "term", "left_semi")
+        words = texts.select("print", F.explode(F.array_distinct(F.split(F.lower("text"), "[^\\p{L}]+"))).alias("term"))
+        counted = words.join(terms, "term", "left_semi").distinct().groupBy("term").agg(F.count("*").alias("of_term"))
     entities = near.select("entity", "print").distinct().groupBy("entity").agg(F.count("*").alias("of_entity"))
-    total = texts.count()
+    total = prints.count()
     both = joint.join(counted, "term").join(entities, "entity")
     own = F.log2(F.lit(float(total)) / F.col("of_entity"))
     mutual = F.log2(F.lit(float(total)) * F.col("together") / (F.col("of_entity") * F.col("of_term")))

@@ -160,6 +160,17 @@ def test_pii(spark, docs, rows):
     assert hashlib.sha256(b"").hexdigest() == pii.find_pii(docs).filter("doc_id = 100000").first()["base_sha256"]
 
 
+@pytest.mark.parametrize("rows", [100_000, 0])
+def test_pii_counts_copies_once(spark, rows, monkeypatch):
+    """A large group of copies of one text changes nothing."""
+    monkeypatch.setattr(pii.disclosures, "__kwdefaults__", pii.disclosures.__kwdefaults__ | {"broadcast_rows": rows})
+    texts = [f"note {i} zebrafish writes from me@x.org today" for i in range(3)] + [f"other text number {i} says hello today" for i in range(300)]
+    for copies in (1, 200):
+        docs = spark.createDataFrame([(i, t) for i, t in enumerate(texts + texts[:1] * (copies - 1))], "doc_id bigint, text string").repartition(3)
+        out = pii.sanitise(docs).collect()
+        assert len(out) == 302 + copies and not any("zebrafish" in r["text"] for r in out)
+
+
 def test_decontamination(spark):
     items = duckdb.sql(f"select item_id, text from '{SF}/benchmark.parquet'").fetchall()
     rng, texts = random.Random(3), []
