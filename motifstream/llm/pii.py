@@ -1,10 +1,10 @@
 """Personal data in texts: base patterns, and terms that give a protected value away.
 
 Base spans are e-mail and IP addresses, card and phone numbers. Every value found is a protected entity. From all
-texts, the co-occurrence of entities with the terms around them gives the pointwise mutual information of each
+texts, the co-occurrence of entities with all terms of their texts gives the pointwise mutual information of each
 term and entity; its ratio to the entity's own information tells how much of the entity the term
-discloses. Terms over `generalise` are replaced by a common name, terms over `remove` are taken out, in the
-contexts of that entity. A pair needs `support` different texts, since a single one proves nothing.
+discloses. Terms over `generalise` are replaced by a common name, terms over `remove` are taken out, at each of
+their places in texts with that entity. A pair needs `support` different texts, since a single one proves nothing.
 
 Null text counts as empty, without spans. Patterns run over whole texts in linear time. Repeated
 rows give repeated results; for statistics, equal texts count once. Empty table: no rows.
@@ -79,44 +79,64 @@ def _joined(spans) -> str:
     return ",".join(f"{k}:{s}:{e}" for s, e, k in spans)
 
 
-def _contexts(text: str, spans, reach: int):
-    """(entity, term, start, end) for the terms next to each span, at most `reach` on either side."""
-    out = []
-    for s, e, kind in spans:
-        lo, hi = max(0, s - 24 * reach), e + 24 * reach
-        taken = [x for x in spans if x[1] > lo and x[0] < hi]
-        entity = entity_of(kind, text[s:e])
-        terms = [m for m in _TERM.finditer(text, lo, hi) if not any(a < m.end() and m.start() < b for a, b, _ in taken)]
-        near = [m for m in terms if m.end() <= s][-reach:] + [m for m in terms if m.start() >= e][:reach]
-        out += [{"entity": entity, "term": m[0].lower(), "start": m.start(), "end": m.end()} for m in near]
+def _places(text: str, spans) -> dict[str, list[tuple[int, int]]]:
+    """Where each term of a text stands, without those that touch a span."""
+    out: dict[str, list[tuple[int, int]]] = {}
+    closed, i = 0, 0  # spans before i start before the term ends; the furthest of them ends at closed
+    for m in _TERM.finditer(text):
+        while i < len(spans) and spans[i][0] < m.end():
+            closed = max(closed, spans[i][1])
+            i += 1
+        if closed <= m.start():
+            out.setdefault(m[0].lower(), []).append(m.span())
     return out
 
 
-_NEAR = "array<struct<entity:string,term:string,start:bigint,end:bigint>>"
-_FOUND = f"n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, base_sha256 string, base array<struct<start:bigint,kind:string,end:bigint>>, near {_NEAR}"
+_FOUND = "n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, base_sha256 string, base array<struct<start:bigint,kind:string,end:bigint>>, entities array<string>"
+
+
+def _scan(batches):
+    for batch in batches:
+        counts: list[list[int]] = [[], [], [], []]
+        sums, base, entities = [], [], []
+        for text in batch.column(2).to_pylist():
+            spans = base_spans(text) if text else []
+            for column, kind in zip(counts, KINDS, strict=False):
+                column.append(sum(x[2] == kind for x in spans))
+            sums.append(hashlib.sha256(_joined(spans).encode()).hexdigest())
+            base.append([{"start": s, "kind": k, "end": e} for s, e, k in spans])
+            entities.append(sorted({entity_of(k, text[s:e]) for s, e, k in spans}))
+        at = pa.int64()
+        yield pa.RecordBatch.from_arrays(
+            [batch.column(0), batch.column(1), *(pa.array(c, at) for c in counts), pa.array(sums, pa.string()), pa.array(base, pa.list_(pa.struct([("start", at), ("kind", pa.string()), ("end", at)]))), pa.array(entities, pa.list_(pa.string()))],
+            ["doc_id", "print", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "base", "entities"],
+        )
 
 
-def _scan(reach: int):
+def _terms_of(some: bytes, size: int):
+    """A row with its places for each term of the texts whose print is in the filter."""
+    kind = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
+
     def run(batches):
+        bits = np.frombuffer(some, np.uint64)
         for batch in batches:
-            counts: list[list[int]] = [[], [], [], []]
-            sums, base, near = [], [], []
-            for text in batch.column(2).to_pylist():
-                spans = base_spans(text) if text else []
-                for column, kind in zip(counts, KINDS, strict=False):
-                    column.append(sum(x[2] == kind for x in spans))
-                sums.append(hashlib.sha256(_joined(spans).encode()).hexdigest())
-                base.append([{"start": s, "kind": k, "end": e} for s, e, k in spans])
-                near.append(_contexts(text, spans, reach) if spans else [])
-            at = pa.int64()
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), batch.column(1), *(pa.array(c, at) for c in counts), pa.array(sums, pa.string()), pa.array(base, pa.list_(pa.struct([("start", at), ("kind", pa.string()), ("end", at)]))), pa.array(near, pa.list_(pa.struct([("entity", pa.string()), ("term", pa.string()), ("start", at), ("end", at)])))],
-                ["doc_id", "print", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "base", "near"],
-            )
+            for i in np.flatnonzero(in_filter(bits, size, batch.column(1).to_numpy())).tolist():
+                text = batch.column(2)[i].as_py() or ""
+                places = _places(text, base_spans(text))
+                row = batch.slice(i, 1).take(pa.array([0] * len(places), pa.int64()))
+                spots = [[{"start": s, "end": e} for s, e in x] for x in places.values()]
+                yield pa.RecordBatch.from_arrays([row.column(0), row.column(1), pa.array(list(places), pa.string()), pa.array(spots, kind)], ["doc_id", "print", "term", "places"])
 
     return run
 
 
+def _terms_in(texts: DataFrame, held: DataFrame) -> DataFrame:
+    """(doc_id, print, term, places) of the texts with a print of held."""
+    prints = held.select("print").distinct()
+    schema = f"doc_id {dict(texts.dtypes)['doc_id']}, print bigint, term string, places array<struct<start:bigint,end:bigint>>"
+    return texts.mapInArrow(_terms_of(*bit_filter(prints, "print", prints.count())), schema)
+
+
 def _term_counts(terms: set[str], copied: bytes, size: int):
     """How many texts of a task have each of the terms; those of texts that may have copies singly, with their print."""
 
@@ -137,9 +157,13 @@ def _term_counts(terms: set[str], copied: bytes, size: int):
     return run
 
 
-def disclosures(texts: DataFrame, found: DataFrame, store: Scratch, *, support: int, least: float, broadcast_rows: int = 100_000) -> DataFrame:
+def disclosures(texts: DataFrame, found: DataFrame, held: DataFrame, store: Scratch, *, support: int, least: float, broadcast_rows: int = 100_000) -> DataFrame:
     """(entity, term, share): how much of the entity's information the term gives away, over all texts."""
-    near = store.keep(found.filter(F.size("near") > 0).select("print", F.explode("near").alias("x")).select("print", "x.entity", "x.term").distinct(), "near")
+    entities = store.keep(held.groupBy("entity").agg(F.count("*").alias("of_entity")).filter(F.col("of_entity") >= support), "entities")
+    if entities.isEmpty():  # then no pair has enough texts either
+        return entities.select("entity", F.lit("").alias("term"), F.lit(0.0).alias("share"))
+    often = store.keep(held.join(entities.select("entity"), "entity", "left_semi").select("print", "entity"), "often")
+    near = _terms_in(texts, often).select("print", "term").distinct().join(often, "print")
     joint = store.keep(near.groupBy("entity", "term").agg(F.count("*").alias("together")).filter(F.col("together") >= support), "joint")
     if joint.isEmpty():
         return joint.select("entity", "term", F.lit(0.0).alias("share"))
@@ -153,7 +177,6 @@ def disclosures(texts: DataFrame, found: DataFrame, store: Scratch, *, support:
     else:  # too many to send around: count every term, then join
         words = texts.select("print", F.explode(F.array_distinct(F.split(F.lower("text"), "[^\\p{L}]+"))).alias("term"))
         counted = words.join(terms, "term", "left_semi").distinct().groupBy("term").agg(F.count("*").alias("of_term"))
-    entities = near.select("entity", "print").distinct().groupBy("entity").agg(F.count("*").alias("of_entity"))
     total = prints.count()
     both = joint.join(counted, "term").join(entities, "entity")
     own = F.log2(F.lit(float(total)) / F.col("of_entity"))
@@ -162,18 +185,20 @@ def disclosures(texts: DataFrame, found: DataFrame, store: Scratch, *, support:
     return store.keep(both.select("entity", "term", share.alias("share")).filter(F.col("share") >= least), "disclosures")
 
 
-def find_pii(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", reach: int = 8, support: int = 3, generalise: float = 0.75, remove: float = 0.95, store: Scratch | None = None) -> DataFrame:
+def find_pii(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", support: int = 3, generalise: float = 0.75, remove: float = 0.95, store: Scratch | None = None) -> DataFrame:
     """doc_id, print (hash of the text), counts of base spans, base_sha256, and spans: (start, rank, kind, end, removed) of base spans and disclosing terms."""
     store = store or Scratch(docs.sparkSession, "pii")
     kind = dict(docs.dtypes)[id_col]
     texts = docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(F.col(text_col).cast("string")).alias("print"), F.col(text_col).cast("string").alias("text"))
-    found = store.keep(texts.mapInArrow(_scan(reach), f"doc_id {kind}, print bigint, {_FOUND}"), "found")
-    shares = disclosures(texts, found, store, support=support, least=generalise)
+    found = store.keep(texts.mapInArrow(_scan, f"doc_id {kind}, print bigint, {_FOUND}"), "found")
+    held = found.filter(F.size("entities") > 0).select("print", F.explode("entities").alias("entity")).distinct()
+    shares = disclosures(texts, found, held, store, support=support, least=generalise)
     spans = F.transform("base", lambda x: F.struct(x["start"].alias("start"), F.array_position(F.array(*map(F.lit, KINDS)), x["kind"]).alias("rank"), x["kind"].alias("kind"), x["end"].alias("end"), F.lit(True).alias("removed")))
     rows = found.select("doc_id", "print", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", spans.alias("spans"))
     if shares.isEmpty():
         return rows
-    terms = found.filter(F.size("near") > 0).select("doc_id", "print", F.explode("near").alias("x")).select("doc_id", "print", "x.*").join(shares, ["entity", "term"])
+    told = store.keep(held.join(shares, "entity").groupBy("print", "term").agg(F.max("share").alias("share")), "told")
+    terms = _terms_in(texts, told).join(told, ["print", "term"]).select("doc_id", "print", "share", F.explode("places").alias("x")).select("doc_id", "print", "share", "x.*")
     term = F.struct(F.col("start"), F.lit(len(KINDS)).cast("bigint").alias("rank"), F.lit("term").alias("kind"), F.col("end"), (F.col("share") >= remove).alias("removed"))
     term = terms.groupBy("doc_id", "print", "start", "end").agg(F.max("share").alias("share")).select("doc_id", "print", term.alias("t"))
     term = store.keep(term.groupBy("doc_id", "print").agg(F.collect_list("t").alias("terms")), "term-spans")

@@ -160,6 +160,17 @@ def test_pii(spark, docs, rows):
     assert hashlib.sha256(b"").hexdigest() == pii.find_pii(docs).filter("doc_id = 100000").first()["base_sha256"]
 
 
+def test_pii_masks_terms_of_whole_texts(spark):
+    """A name far away from the value, at each of its places; not in texts without the value, nor where it touches a span."""
+    words = " ".join(["hello", "today", "other", "text"] * 60)
+    texts = [f"Zebrafish report {i}\n{words} me@x.org {words} zebrafish, ZEBRAFISH." for i in range(3)] + ["zebrafish once more"] + [f"{words} report {i}" for i in range(300)]
+    out = {r["doc_id"]: r["text"].lower() for r in pii.sanitise(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")).collect()}
+    assert not any("zebrafish" in out[i] or "me@x.org" in out[i] or out[i].count("hello") != 120 for i in range(3))
+    assert out[3] == texts[3] and out[9] == texts[9]
+    text = "ab@cde.fgh xyz me@x.org,xyz"
+    assert pii._places(text, pii.base_spans(text)) == {"xyz": [(11, 14), (24, 27)]}
+
+
 @pytest.mark.parametrize("rows", [100_000, 0])
 def test_pii_counts_copies_once(spark, rows, monkeypatch):
     """A large group of copies of one text changes nothing."""
