@@ -186,25 +186,32 @@ def _largest(top: Node) -> Node:
     return best
 
 
+def _whole(n: Node) -> Node:
+    """The outermost article or main around a selected node, else the node: low-density paragraphs there stay."""
+    out, up = n, n
+    while up is not None:
+        if up.name in ("article", "main"):
+            out = up
+        up = up.parent
+    return out
+
+
 def _content(body: Node) -> list[Node]:
     centre = _largest(body)
     path, n = [], centre
     while n is not None:
         path.append(n)
         n = n.parent
-    for n in reversed(path):
-        if n.name in ("article", "main"):
-            return [n]
     path = path[: path.index(body) + 1] if body in path else path
     least = min(n.density for n in path)
-    on_path, marked, todo = set(map(id, path)), {id(centre)}, [body]
+    on_path, marked, todo = set(map(id, path)), {id(_whole(centre))}, [body]
     while todo:
         n = todo.pop()
         for c in n.children:
             if isinstance(c, str) or c.off or id(c) == id(centre):
                 continue
             if id(c) not in on_path and c.density >= least and c.name in BLOCK:
-                marked.add(id(_largest(c)))
+                marked.add(id(_whole(_largest(c))))
             else:
                 todo.append(c)
     out, todo = [], [body]

@@ -171,6 +171,13 @@ def test_pii_masks_terms_of_whole_texts(spark):
     assert pii._places(text, pii.base_spans(text)) == {"xyz": [(11, 14), (24, 27)]}
 
 
+def test_html_keeps_sibling_articles():
+    """The selection runs on pages with articles too."""
+    parts = [[f"Part {i}, paragraph {j} of the story, told in full and at some length. " * (6 + i) for j in range(5)] for i in range(3)]
+    page = "<body><div>" + "".join("<article>" + "".join(f"<p>{x}</p>" for x in p) + "</article>" for p in parts) + "</div><div><ul><li><a href=x>More</a></li></ul></div></body>"
+    assert html_extract.main_text(page) == "\n\n".join(x.strip() for p in parts for x in p)
+
+
 @pytest.mark.parametrize("rows", [100_000, 0])
 def test_pii_counts_copies_once(spark, rows, monkeypatch):
     """A large group of copies of one text changes nothing."""
