@@ -171,7 +171,7 @@ register("merged_sketch_user_key", on("user_key", lambda e: moments.median_of_me
 
 for g, (tau, n) in {"user_key": (3_113_180.0, 250), "cust_part": (415_687.0, 3_500), "order_part": (3_578.0, 16_743)}.items():
     p = {"user_key": 0.15, "cust_part": 0.35, "order_part": 0.5}[g]
-    for c in ("exact", "none"):
+    for c in ("exact", "none", "sampled"):
         register(f"threepass_{g}_{c}", on(g, lambda e, tau=tau, n=n, p=p, c=c: brief(threepass.four_cycles_three_pass(e, tau=tau, eps=0.3, n=n, eta=1.4, tuning=Tuning.practical(three_pass=p), classifier=c))))
 register("threepass_user_key", on("user_key", lambda e: brief(threepass.four_cycles_three_pass(e, tau=3_113_180.0, eps=0.3, n=250, eta=3.0, tuning=Tuning.practical(three_pass=0.1)))))
 register("threepass_user_key_correlated", on("user_key", lambda e: brief(threepass.four_cycles_three_pass(e, tau=3_113_180.0, eps=0.3, n=250, eta=3.0, thin=False, tuning=Tuning.practical(three_pass=0.1)))))

@@ -13,6 +13,10 @@ def test_names():
     assert set(workloads.ORACLE_SQL) <= set(workloads.QUERIES) and len(workloads.QUERIES) > 100
 
 
+def test_sampled_classifier_is_registered():
+    assert {f"threepass_{g}_sampled" for g in ("user_key", "cust_part", "order_part")} <= set(workloads.QUERIES)
+
+
 @pytest.mark.parametrize("name", ["tri_exact_user_seq", "c4_exact_user_key", "tri_random_user_seq", "f2_user_key", "detect_order_part", "op_closing_semi"])
 def test_against_sql(spark, name):
     con = duckdb.connect()
