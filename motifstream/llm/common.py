@@ -85,6 +85,30 @@ def tidy(run):
     return inner
 
 
+def chained(*steps):
+    """Batch functions one after the other in one Python worker."""
+
+    def run(batches):
+        for step in steps:
+            batches = step(batches)
+        return batches
+
+    return tidy(run)
+
+
+def rows_in(bits: bytes, size: int, wanted: bool, at: int = 0):
+    """The rows whose id (column `at`) may be in a filter, or those that can't be."""
+
+    def run(batches):
+        table = np.frombuffer(bits, np.uint64)
+        for batch in batches:
+            ids = batch.column(at).fill_null(0).to_numpy(zero_copy_only=False)
+            if len(ids):
+                yield batch.filter(pa.array(in_filter(table, size, ids) == wanted))
+
+    return run
+
+
 # ------------------------------------------------------------------ text as byte arrays
 
 
