@@ -12,21 +12,22 @@ one content: with enough words, all of them are removed. A minimiser with very m
 is split by the hash of whole windows.
 
 Null or empty text, or fewer than `window` words: nothing is removed. Rows that repeat count as
-documents of their own, thus remove each other. Extra columns are ignored.
+documents of their own, thus remove each other. Extra columns are ignored. An empty table gives no rows.
+Seeds, words and segments are told apart by 64-bit hashes, contents by 128 bits and their number of words.
 """
 
 from __future__ import annotations
 
-import hashlib
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, bit_filter, byte_chunks, in_filter, mixed, parallelism, read_table, signed, window_hashes, window_starts, word_hashes, word_spans
+from .common import Scratch, bit_filter, byte_chunks, chained, in_filter, mixed, parallelism, read_table, rows_in, signed, tidy, window_hashes, window_starts, word_hashes, word_spans
 from .fm_index import FmIndex
 
+#: Bytes of text handled at a time.
+_CHUNK = 1 << 19
 _CONTENT = "n_words bigint, sig1 bigint, sig2 bigint"
 
 
@@ -85,7 +86,7 @@ def _scan(window: int, seed: int):
 
     def run(batches):
         for batch in batches:
-            for i, j, data, offsets in byte_chunks(batch.column(1)):
+            for i, j, data, offsets in byte_chunks(batch.column(1), _CHUNK):
                 n = j - i
                 starts, ends, rows = word_spans(data, offsets)
                 hashes = word_hashes(data, starts, ends)
@@ -126,7 +127,7 @@ def _segments(window: int, seed: int, bits: bytes, size: int):
     def run(batches):
         table = np.frombuffer(bits, np.uint64)
         for batch in batches:
-            for _, _, data, offsets in byte_chunks(batch.column(0)):
+            for _, _, data, offsets in byte_chunks(batch.column(1), _CHUNK):
                 starts, ends, rows = word_spans(data, offsets)
                 hashes = word_hashes(data, starts, ends)
                 counts, first, one, two = _signatures(hashes, rows, len(offsets) - 1)
@@ -152,7 +153,7 @@ def _windows(window: int):
 
     def run(batches):
         for batch in batches:
-            for i, j, data, offsets in byte_chunks(batch.column(1).cast(pa.string())):
+            for i, j, data, offsets in byte_chunks(batch.column(1).cast(pa.string()), _CHUNK):
                 starts, ends, rows = word_spans(data, offsets)
                 hashes = word_hashes(data, starts, ends)
                 at = window_starts(rows, window)
@@ -205,7 +206,7 @@ def _search(window: int, most: int):
 def _cut(batches):
     """Kept text of each row; the removed words come as covered ranges (null: none)."""
     for batch in batches:
-        for i, j, data, offsets in byte_chunks(batch.column(1)):
+        for i, j, data, offsets in byte_chunks(batch.column(1), _CHUNK):
             starts, ends, rows = word_spans(data, offsets)
             counts = np.bincount(rows, minlength=j - i)
             first = np.cumsum(counts) - counts
@@ -247,7 +248,7 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     spark = docs.sparkSession
     store = store or Scratch(spark, "substring-dedup")
     texts = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).cast("string").alias("text")).withColumn("print", F.xxhash64("text"))
-    scanned = store.keep(texts.select("doc_id", "text", "print").mapInArrow(_scan(window, seed), f"doc_id bigint, print bigint, {_CONTENT}, seeds array<bigint>, twice array<bigint>"), "scanned")
+    scanned = store.keep(texts.select("doc_id", "text", "print").mapInArrow(tidy(_scan(window, seed)), f"doc_id bigint, print bigint, {_CONTENT}, seeds array<bigint>, twice array<bigint>"), "scanned")
 
     # Contents that several rows have; all but one of their rows are put aside.
     key = ["n_words", "sig1", "sig2"]
@@ -262,11 +263,11 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
 
     n_aside = aside.count()
     kept_bits, kept_size = bit_filter(aside, "doc_id", n_aside)
-    live = texts.select("doc_id", "text")
+    live, schema, segments = texts.select("doc_id", "text"), f"{_CONTENT}, start bigint, seed bigint, words binary", _segments(window, seed, bits, size)
+    raw = live.mapInArrow(chained(rows_in(kept_bits, kept_size, False), segments), schema)
     if n_aside:
-        flagged = live.mapInArrow(_flagged(kept_bits, kept_size), "doc_id bigint, text string, maybe boolean")
-        live = flagged.filter("not maybe").select("doc_id", "text").unionByName(flagged.filter("maybe").select("doc_id", "text").join(aside, "doc_id", "left_anti"))
-    raw = live.select("text").mapInArrow(_segments(window, seed, bits, size), f"{_CONTENT}, start bigint, seed bigint, words binary")
+        maybe = live.mapInArrow(tidy(rows_in(kept_bits, kept_size, True)), "doc_id bigint, text string")
+        raw = raw.unionByName(maybe.join(aside, "doc_id", "left_anti").mapInArrow(tidy(segments), schema))
     held = store.keep(raw.withColumn("segment", F.xxhash64("words")), "segments")
     store.release()
     places = held.select(*key, "start", "segment")
@@ -278,10 +279,10 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     shards = max(parallelism(spark), (total[1] or 0) // (6 * shard_words) + 1)
     crowd = distinct.groupBy("seed").count().filter(F.col("count") > max(32, total[0] // (4 * shards))).select("seed")
     crowd = store.keep(crowd, "crowd")
-    search = _search(window, shard_words)
+    search = tidy(_search(window, shard_words))
     calm = distinct.join(crowd, "seed", "left_anti").repartition(shards, "seed").sortWithinPartitions("seed")
     hits = calm.select("segment", "words", "places", "seed").mapInArrow(search, "segment bigint, offsets array<bigint>").select("segment", F.explode("offsets").alias("offset"))
-    split = store.keep(distinct.join(crowd, "seed", "left_semi").select("segment", "words").mapInArrow(_windows(window), "segment bigint, offset bigint, seed bigint, words binary"), "split")
+    split = store.keep(distinct.join(crowd, "seed", "left_semi").select("segment", "words").mapInArrow(tidy(_windows(window)), "segment bigint, offset bigint, seed bigint, words binary"), "split")
     weight = distinct.select("segment", F.col("places").alias("of_segment"))
     each = split.join(weight, "segment").groupBy("seed").agg(F.first("words").alias("words"), F.sum("of_segment").alias("places"))
     more = each.repartition(shards, "seed").sortWithinPartitions("seed").select(F.col("seed").alias("segment"), "words", "places", "seed").mapInArrow(search, "segment bigint, offsets array<bigint>")
@@ -290,7 +291,7 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
 
     # Back to contents, then to rows.
     starts = places.join(hits, "segment").select(*key, (F.col("start") + F.col("offset")).alias("at"))
-    ranges = starts.groupBy(*key).agg(F.collect_set("at").alias("starts")).mapInArrow(_ranges(window), f"{_CONTENT}, ranges array<array<bigint>>")
+    ranges = starts.groupBy(*key).agg(F.collect_set("at").alias("starts")).mapInArrow(tidy(_ranges(window)), f"{_CONTENT}, ranges array<array<bigint>>")
     whole = copied.select(*key, F.array(F.array(F.lit(0).cast("bigint"), F.col("n_words"))).alias("ranges"))
     ranges = store.keep(ranges.join(whole, key, "left_anti").unionByName(whole), "ranges")
     rows = scanned.select("doc_id", "print", *key).join(ranges, key).select("doc_id", "print", "ranges").dropDuplicates(["doc_id", "print"])
@@ -298,29 +299,12 @@ def remove_repeats(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     store.drop("segments", "distinct", "split")
     store.release()
     bits, size = bit_filter(rows, "doc_id", rows.select("doc_id").count())
-    flagged = texts.mapInArrow(_flagged(bits, size), "doc_id bigint, text string, print bigint, maybe boolean")
     schema = "doc_id bigint, n_words bigint, n_removed bigint, kept string"
-    clean = flagged.filter("not maybe").select("doc_id", "text").mapInArrow(_cut, schema)
-    cut = flagged.filter("maybe").join(rows, ["doc_id", "print"], "left").select("doc_id", "text", "ranges").mapInArrow(_cut, schema)
+    clean = texts.select("doc_id", "text").mapInArrow(chained(rows_in(bits, size, False), _cut), schema)
+    maybe = texts.mapInArrow(tidy(rows_in(bits, size, True)), "doc_id bigint, text string, print bigint")
+    cut = maybe.join(rows, ["doc_id", "print"], "left").select("doc_id", "text", "ranges").mapInArrow(tidy(_cut), schema)
     return clean.unionByName(cut)
 
 
-def _flagged(bits: bytes, size: int):
-    """Adds whether the id may be in a filter."""
-
-    def run(batches):
-        table = np.frombuffer(bits, np.uint64)
-        for batch in batches:
-            ids = batch.column(0).fill_null(0).to_numpy(zero_copy_only=False)
-            maybe = in_filter(table, size, ids) if len(ids) else np.zeros(0, bool)
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(maybe)], [*batch.schema.names, "maybe"])
-
-    return run
-
-
-def digest(kept: str) -> str:
-    return hashlib.sha256(kept.encode()).hexdigest()
-
-
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(read_table(spark, sf_dir, "documents")).select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
