@@ -24,8 +24,10 @@ def in_weights(pairs: DataFrame) -> DataFrame:
 
 
 def bounded_weight(pairs: DataFrame, limits: DataFrame) -> DataFrame:
-    """grp, estimate; limits: grp, rate, threshold (weight from the first sample that makes a head heavy)."""
-    limits = F.broadcast(limits)
+    """grp, estimate; limits: grp, rate, threshold (weight from the first sample that makes a head heavy).
+
+    Pairs are read twice, so settle them; limits with a bounded number of groups may come with a broadcast hint.
+    """
     heads = in_weights(pairs).join(limits, "grp").withColumn("heavy", F.col("w1") >= F.col("threshold"))
     heavy = heads.filter("heavy").select("grp", "head", "w2")
     own = _earlier(pairs).filter("side = 2 and not out").groupBy("grp", F.col("sampled").alias("head")).agg(F.sum("weight").alias("w"))

@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import cut, pair_hash, vertex_hash
+from ..sources.shared import settled
 from ..tuning import Tuning, diamond_edge_rate, diamond_vertex_rate, level_grid
 from .bounded_weight import bounded_weight
 from .estimate import estimate_row
@@ -28,7 +29,7 @@ def levels(eps: float, n: int, tau: float, tuning: Tuning) -> list[dict]:
 
 def sampled_codegree(edges: DataFrame, grid: list[dict], seed: int) -> DataFrame:
     """side, u, v, a0..: for each level the sampled common neighbours of a sampled u and any v."""
-    a, out = arcs(edges), None
+    a, out = arcs(settled(edges)), None
     for side in (1, 2):
         most_v, most_e = max(g["p_v"] for g in grid), max(g["p_e"] for g in grid)
         own = a.withColumn("hv", vertex_hash("src", seed, f"diamond{side}")).withColumn("he", pair_hash("src", "dst", seed, f"owned{side}"))
@@ -57,7 +58,7 @@ def shift_estimates(edges: DataFrame, *, tau: float, eps: float, n: int, tuning:
     spark = edges.sparkSession
     rows = [(g["grp"], g["shift"], float(g["p_v"]), float(g["p_v"] * (2 * tau * max(1.0, g["size"] * (g["size"] - 1) / 2)) ** 0.5)) for g in grid]
     limits = spark.createDataFrame(rows, "grp int, shift double, rate double, threshold double")
-    totals = bounded_weight(pairs, limits.select("grp", "rate", "threshold"))
+    totals = bounded_weight(settled(pairs, "diamond-pairs"), F.broadcast(limits.select("grp", "rate", "threshold")))  # a row for each level
     return totals.join(F.broadcast(limits.select("grp", "shift")), "grp").groupBy("shift").agg((F.sum("estimate") / 2).alias("estimate"))
 
 
@@ -79,3 +80,20 @@ def diamonds_levels_exact(edges: DataFrame, eps: float, n: int) -> DataFrame:
     rows = F.explode(F.array(*(F.struct(F.lit(i).alias("shift"), k.alias("inside")) for i, k in enumerate(inside))))
     t = F.col("x") * (F.col("x") - 1)
     return x.select("x", rows.alias("s")).groupBy(F.col("s.shift").alias("shift")).agg((F.sum(t * F.col("s.inside")) / 4).alias("estimate"), (F.sum(t * (1 - F.col("s.inside"))) / 4).alias("loss"))
+
+
+def bands(size: float, eps: float) -> dict[str, tuple[float, float]]:
+    """Nested ranges of sizes of one level: what is surely counted, what is counted by estimate, what may be."""
+    return {"inner": ((1 + eps / 3) * size, 2 * (1 - eps / 3) * size), "counted": ((1 + eps / 6) * size, 2 * (1 - eps / 6) * size), "outer": (size, 2 * size)}
+
+
+def band_sets(edges: DataFrame, size: float, eps: float) -> DataFrame:
+    """One row: diamonds in each of the nested ranges."""
+    return codegree(edges).agg(*(F.count(F.when((F.col("x") >= lo) & (F.col("x") < hi), 1)).alias(name) for name, (lo, hi) in bands(size, eps).items()))
+
+
+def diamonds_near(edges: DataFrame, *, size: float, p_v: float, p_e: float, seed: int = 1) -> DataFrame:
+    """u, v, d: diamonds of a sampled u whose estimated size is from `size` to twice as much; one level, one shift."""
+    grid = [{"grp": 0, "shift": 1.0, "size": size, "p_v": p_v, "p_e": p_e}]
+    x = sampled_codegree(edges, grid, seed).filter("side = 1").withColumn("d", F.col("a0") / p_e)
+    return x.filter((F.col("d") >= size) & (F.col("d") < 2 * size)).select("u", "v", "d")

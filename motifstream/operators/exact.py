@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.shared import settled
 from .streams import arcs
 
 
@@ -26,15 +27,16 @@ def wedges(edges: DataFrame) -> DataFrame:
 
 
 def _ranked(edges: DataFrame) -> DataFrame:
-    """Edges from the end of lower degree (ties by id) to the other."""
+    """Edges from the end of lower degree (ties by id) to the other: lo, hi and their degrees dlo, dhi."""
     d = vertices(edges)
     e = edges.join(d.select(F.col("id").alias("u"), F.col("degree").alias("du")), "u").join(d.select(F.col("id").alias("v"), F.col("degree").alias("dv")), "v")
     low = (F.col("du") < F.col("dv")) | ((F.col("du") == F.col("dv")) & (F.col("u") < F.col("v")))
-    return e.select(F.when(low, F.col("u")).otherwise(F.col("v")).alias("lo"), F.when(low, F.col("v")).otherwise(F.col("u")).alias("hi"))
+    return e.select(*(F.when(low, F.col(a)).otherwise(F.col(b)).alias(c) for a, b, c in (("u", "v", "lo"), ("v", "u", "hi"), ("du", "dv", "dlo"), ("dv", "du", "dhi"))))
 
 
 def triangle_rows(edges: DataFrame) -> DataFrame:
     """Each triangle once as a < b < c; wedges start at the end of lowest degree, m^1.5 of them at most."""
+    edges = settled(edges)
     r = _ranked(edges)
     w = r.select("lo", F.col("hi").alias("x")).join(r.select("lo", F.col("hi").alias("y")), "lo").filter("x < y")
     t = w.join(edges, (F.col("x") == F.col("u")) & (F.col("y") == F.col("v")), "left_semi")
@@ -91,14 +93,12 @@ def codegree(edges: DataFrame) -> DataFrame:
 
 
 def four_cycles_exact(edges: DataFrame) -> DataFrame:
-    """Each four-cycle is in two diamonds. Only wedges that end at their highest-ranked vertex are formed, which counts each cycle once."""
-    r = _ranked(edges)
-    order = r.select(F.col("lo").alias("mid"), F.col("hi").alias("top"))  # top outranks mid
-    both = r.select(F.col("lo").alias("a"), F.col("hi").alias("b"))
-    far = both.select(F.col("a").alias("mid"), F.col("b").alias("end")).unionByName(both.select(F.col("b").alias("mid"), F.col("a").alias("end")))
-    d = vertices(edges).select(F.struct("degree", "id").alias("k"), "id")
-    w = order.join(far, "mid").filter("top <> end")
-    w = w.join(d.select(F.col("id").alias("top"), F.col("k").alias("kt")), "top").join(d.select(F.col("id").alias("end"), F.col("k").alias("ke")), "end").filter("kt > ke")
+    """Each four-cycle is in two diamonds. Only wedges that end at their highest-ranked vertex are formed, which counts each cycle once; ranks travel with the arcs."""
+    r = _ranked(settled(edges))
+    order = r.select(F.col("lo").alias("mid"), F.col("hi").alias("top"), F.col("dhi").alias("dt"))  # top outranks mid
+    ends = F.array(F.struct(F.col("lo").alias("mid"), F.col("hi").alias("end"), F.col("dhi").alias("de")), F.struct(F.col("hi").alias("mid"), F.col("lo").alias("end"), F.col("dlo").alias("de")))
+    far = r.select(F.explode(ends).alias("x")).select("x.*")
+    w = order.join(far, "mid").filter((F.col("dt") > F.col("de")) | ((F.col("dt") == F.col("de")) & (F.col("top") > F.col("end"))))
     return w.groupBy("top", "end").agg(F.count("*").alias("x")).agg(F.coalesce(F.expr("sum(x * (x - 1)) div 2"), F.lit(0)).alias("four_cycles"))
 
 

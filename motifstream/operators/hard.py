@@ -45,4 +45,11 @@ def partition_tokens(edges: DataFrame, rate: float, seed: int = 1) -> DataFrame:
 def prefix_leak(edges: DataFrame, rate: float, t: int, seed: int = 1) -> DataFrame:
     """leaked, expected: planted neighbours with both edges in the first part."""
     early = partition_tokens(edges, rate, seed).filter("first and v % 3 = 2").groupBy("v").count().filter("count = 2")
-    return early.agg(F.count("*").alias("leaked")).withColumn("expected", F.lit(t * rate * rate))
+    return early.agg(F.count("*").alias("leaked")).withColumn("expected", F.lit(round(t * rate * rate, 6)))
+
+
+def matched_pages(spark: SparkSession, h: int) -> DataFrame:
+    """One edge on h four-cycles that have nothing else in common: its ends' further neighbours are matched."""
+    i = spark.range(h).select((F.col("id") * 2 + 2).alias("x"), (F.col("id") * 2 + 3).alias("y"))
+    ends = i.select(F.explode(F.array(F.struct(F.lit(0).cast("bigint").alias("a"), F.col("x").alias("b")), F.struct(F.lit(1).cast("bigint").alias("a"), F.col("y").alias("b")), F.struct(F.col("x").alias("a"), F.col("y").alias("b")))).alias("e")).select("e.*")
+    return as_edges(ends.unionByName(spark.range(1).select(F.col("id").alias("a"), (F.col("id") + 1).alias("b"))), "a", "b")

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import PRIME, cut, pair_hash, vertex_hash
+from ..sources.shared import settled
 from ..tuning import Tuning, detect_rate, thinning, three_pass_rate
 from .bounded_weight import bounded_weight
 from .estimate import estimate_row
@@ -55,7 +56,7 @@ def edge_heaviness(candidates: DataFrame, edges: DataFrame, *, tau: float, eta:
     """u, v, t: estimated four-cycles on each candidate, all by one run of the subroutine."""
     rate = (thinning(p)[1] if thin and p < 1 else p)
     thin = thin and p < 1
-    pairs = edge_neighbour_graph(candidates, edges, p, seed, thin)
+    pairs = settled(edge_neighbour_graph(candidates, edges, p, seed, thin), "neighbour-graphs")
     limits = candidates.select(F.struct("u", "v").alias("grp"), F.lit(float(rate)).alias("rate"), F.lit(float(rate * (eta * tau**0.5) ** 0.5)).alias("threshold"))
     return bounded_weight(pairs, limits).select("grp.u", "grp.v", F.col("estimate").alias("t"))
 
@@ -73,9 +74,10 @@ def count_classes(paths: DataFrame, heavy: DataFrame) -> DataFrame:
 def four_cycles_three_pass(edges: DataFrame, *, tau: float, eps: float, n: int, eta: float = 2.0, tuning: Tuning | None = None, seed: int = 1, classifier: str = "sampled", thin: bool = True) -> DataFrame:
     """classifier: 'sampled' (the method), 'exact' or 'none'."""
     p = three_pass_rate(tau, eps, n, tuning or Tuning.practical())
-    paths = closed_paths(edges, p, seed)
+    edges = settled(edges)
+    paths = settled(closed_paths(edges, p, seed), "paths")
     if classifier == "sampled":
-        heavy = edge_heaviness(candidate_edges(paths), edges, tau=tau, eta=eta, p=p, seed=seed, thin=thin).filter(F.col("t") >= eta * tau**0.5).select("u", "v")
+        heavy = edge_heaviness(settled(candidate_edges(paths), "candidates"), edges, tau=tau, eta=eta, p=p, seed=seed, thin=thin).filter(F.col("t") >= eta * tau**0.5).select("u", "v")
     elif classifier == "exact":
         heavy = four_cycles_per_edge(edges).filter(F.col("t") >= eta * tau**0.5).select("u", "v")
     else:
@@ -89,8 +91,9 @@ def four_cycle_presence(edges: DataFrame, *, tau: float, c: float = 4.0, seed: i
 
     With `cap`, so many induced edges that a four-cycle must exist count as found without a search; a yes is always right.
     """
+    edges = settled(edges)
     ends = sample_edges(edges, detect_rate(tau, c), seed, "detect").select(F.explode(F.array("u", "v")).alias("id")).distinct()
-    kept = induced(edges, ends)
+    kept = settled(induced(edges, ends), "induced")
     row = kept.agg(F.count("*").alias("kept")).crossJoin(ends.agg(F.count("*").alias("vertices")))
     found = codegree(kept).agg(F.coalesce(F.max("x"), F.lit(0)).alias("most"))
     yes = F.col("most") > 1

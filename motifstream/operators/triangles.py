@@ -10,6 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import cut, vertex_hash
+from ..sources.shared import settled
 from ..tuning import Tuning, level_schedule, prefix_rate
 from .estimate import estimate_row
 from .streams import arcs, random_order, sample_edges
@@ -104,8 +105,10 @@ def triangles_random_order(stream: DataFrame, *, tau: float, eps: float, n: int,
     tuning = tuning or Tuning.practical()
     schedule = level_schedule(tau, eps, n, tuning)
     r, p = prefix_rate(tau, eps, tuning), schedule[-1][2]
+    stream = settled(stream, "stream")
     edges = stream.select("u", "v")
-    closed = sampled_apexes(edges, p, seed, "level")
+    edges._settled = True
+    closed = settled(sampled_apexes(edges, p, seed, "level"), "closed")
     heavy = heavy_edges(closed, p, tau) if apex_mode == "apex" else edge_set_counts(edges, p, seed, "level").filter(F.col("n") >= p * tau**0.5).select("u", "v")
     measured = sampled_apexes(edges, p, seed, "measure") if split_oracle else closed
     kept = None if p_mode == "all" else potentially_heavy(stream, schedule, seed)
@@ -124,7 +127,8 @@ def triangles_two_pass(edges: DataFrame, *, tau: float, eps: float, n: int, tuni
     """Arbitrary order: the second pass sees every heavy edge again, so none can be missed."""
     tuning = tuning or Tuning.practical()
     r, p = prefix_rate(tau, eps, tuning), level_schedule(tau, eps, n, tuning)[-1][2]
-    closed = sampled_apexes(edges, p, seed, "level")
+    edges = settled(edges)
+    closed = settled(sampled_apexes(edges, p, seed, "level"), "closed")
     heavy = heavy_edges(closed, p, tau)
     light = light_part(closing_rows(sample_edges(edges, r, seed, "two-pass"), edges), heavy)
     return estimate_row([light, heavy_part(closed, heavy, None)], F.col("light") / (3 * r * r) + F.col("heavy6") / (6 * p), "triangles_two_pass", 2)
@@ -132,6 +136,7 @@ def triangles_two_pass(edges: DataFrame, *, tau: float, eps: float, n: int, tuni
 
 def triangles_wedge_sampling(edges: DataFrame, *, rate: float, seed: int = 1) -> DataFrame:
     """Sampled wedges that an edge closes, with no classifier."""
+    edges = settled(edges)
     light = light_part(closing_rows(sample_edges(edges, rate, seed, "wedge"), edges), None)
     return estimate_row([light], F.col("light") / (3 * rate * rate), "triangles_wedge_sampling", 2)
 
@@ -144,7 +149,8 @@ def triangles_at_least(estimate: DataFrame, t: float, eps: float) -> DataFrame:
 def triangles_prefix_capped(edges: DataFrame, *, tau: float, eps: float, tuning: Tuning | None = None, seed: int = 1) -> DataFrame:
     """A stand-in for the earlier one-pass method: closers of a prefix, each capped, so that heavy edges are undercounted."""
     r = prefix_rate(tau, eps, tuning or Tuning.practical())
+    edges = settled(edges)
     stream = random_order(edges, seed)
     c = closing_rows(stream.filter(F.col("pos") < cut(r)), edges).groupBy("u", "v").agg(F.count("*").alias("t"))
-    cap = max(1, int(r * r * tau**0.5 * 4))
+    cap = max(1, int(r * r * tau**0.5))  # what an edge at the heavy threshold is expected to close
     return estimate_row([c.agg(F.coalesce(F.sum(F.least("t", F.lit(cap))), F.lit(0)).alias("capped"))], F.col("capped") / (3 * r * r), "triangles_prefix_capped", 1)

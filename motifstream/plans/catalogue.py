@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from ..operators import exact, streams
+from ..operators import exact, moments, streams
 from ..sources.graphs import EDGES_SQL, GRAPHS, table
 
 _E = f"WITH e AS MATERIALIZED ({EDGES_SQL['user_seq']}), a AS (SELECT u AS src, v AS dst FROM e UNION ALL SELECT v, u FROM e), w AS (SELECT i.dst AS p, j.dst AS q, i.src AS mid FROM a i JOIN a j ON i.src = j.src AND i.dst < j.dst) "
@@ -32,16 +32,33 @@ def _closing(how):
     return run
 
 
-def _region_cube(kind):
+def _places(spark, d):
+    """Each triangle of customer or supplier, nation and region, with its names."""
+    t = exact.triangle_rows(GRAPHS["geo_books"](spark, d)).select(F.array("a", "b", "c").alias("x"))
+
+    def of_kind(k: int):
+        return F.floor(F.get(F.filter("x", lambda v: v % 4 == k), F.lit(0)) / 4).cast("int")
+
+    at = [of_kind(2).alias("nation"), of_kind(3).alias("region")]
+    n, r = table(spark, d, "nation").select("n_nationkey", "n_name"), table(spark, d, "region").select("r_regionkey", "r_name")
+    return t.select(*at).join(n, F.col("nation") == F.col("n_nationkey")).join(r, F.col("region") == F.col("r_regionkey"))
+
+
+def _grouped(kind):
     def run(spark, d):
-        n, r = table(spark, d, "nation"), table(spark, d, "region")
-        c = table(spark, d, "customer").join(n, F.col("c_nationkey") == F.col("n_nationkey")).join(r, F.col("n_regionkey") == F.col("r_regionkey"))
-        g = getattr(c, kind)("r_name", "n_name")
-        return g.agg(F.grouping_id().cast("bigint").alias("gid"), F.count("*").alias("customers"))
+        return getattr(_places(spark, d), kind)("r_name", "n_name").agg(F.grouping_id().cast("bigint").alias("gid"), F.count("*").alias("triangles"))
 
     return run
 
 
+def _by_arrays(edges):
+    """Codegrees by intersecting neighbour lists, for the pairs that some wedge joins."""
+    lists = streams.neighbour_lists(edges)
+    pairs = exact.wedges(edges).select("p", "q").distinct()
+    both = pairs.join(lists.select(F.col("src").alias("p"), F.col("nbrs").alias("x")), "p").join(lists.select(F.col("src").alias("q"), F.col("nbrs").alias("y")), "q")
+    return both.select("p", "q", F.size(F.array_intersect("x", "y")).cast("bigint").alias("x"))
+
+
 def _asof(spark, d):
     w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
     return table(spark, d, "events").select("event_id", F.last("event_id").over(w).alias("before"))
@@ -73,7 +90,10 @@ def _checkpointed(run):
     return with_dir
 
 
-_REGIONS = "FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
+_PLACES = (
+    f"WITH e AS MATERIALIZED ({EDGES_SQL['geo_books']}), t AS (SELECT [i.u, i.v, j.v] AS x FROM e i JOIN e j ON i.v = j.u JOIN e k ON k.u = i.u AND k.v = j.v), "
+    "g AS (SELECT r_name, n_name FROM t JOIN nation ON n_nationkey = list_filter(x, lambda v: v % 4 = 2)[1] // 4 JOIN region ON r_regionkey = list_filter(x, lambda v: v % 4 = 3)[1] // 4) "
+)
 CATALOGUE = {
     "op_edges_canonical": (_g, EDGES_SQL["user_seq"]),
     "op_degree_topk": (lambda s, d: exact.vertices(GRAPHS["copurchase"](s, d)).orderBy(F.desc("degree"), "id").limit(20), f"SELECT id, count(*)::BIGINT AS degree FROM (SELECT u AS id FROM ({EDGES_SQL['copurchase']}) UNION ALL SELECT v FROM ({EDGES_SQL['copurchase']})) GROUP BY id ORDER BY degree DESC, id LIMIT 20"),
@@ -81,14 +101,13 @@ CATALOGUE = {
     **{f"op_wedge_join_{h}": (_hinted(h), _E + "SELECT count(*)::BIGINT AS wedges FROM w") for h in ("merge", "shuffle_hash", "broadcast")},
     "op_closing_semi": (_closing("left_semi"), _E + "SELECT count(*)::BIGINT AS wedges FROM w WHERE EXISTS (SELECT 1 FROM e WHERE e.u = w.p AND e.v = w.q)"),
     "op_open_wedges_anti": (_closing("left_anti"), _E + "SELECT count(*)::BIGINT AS wedges FROM w WHERE NOT EXISTS (SELECT 1 FROM e WHERE e.u = w.p AND e.v = w.q)"),
-    "op_rollup": (_region_cube("rollup"), f"SELECT r_name, n_name, grouping_id(r_name, n_name)::BIGINT AS gid, count(*)::BIGINT AS customers {_REGIONS} GROUP BY ROLLUP (r_name, n_name)"),
-    "op_cube": (_region_cube("cube"), f"SELECT r_name, n_name, grouping_id(r_name, n_name)::BIGINT AS gid, count(*)::BIGINT AS customers {_REGIONS} GROUP BY CUBE (r_name, n_name)"),
+    **{f"op_{kind}_triangles": (_grouped(kind), _PLACES + f"SELECT r_name, n_name, grouping_id(r_name, n_name)::BIGINT AS gid, count(*)::BIGINT AS triangles FROM g GROUP BY {kind.upper()} (r_name, n_name)") for kind in ("rollup", "cube")},
     "op_asof_last_event": (_asof, "SELECT event_id, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before FROM events"),
     "op_distinct_aggs": (lambda s, d: table(s, d, "lineitem").agg(F.countDistinct("l_orderkey").alias("orders"), F.countDistinct("l_partkey").alias("parts"), F.countDistinct("l_suppkey").alias("suppliers")), "SELECT count(DISTINCT l_orderkey)::BIGINT AS orders, count(DISTINCT l_partkey)::BIGINT AS parts, count(DISTINCT l_suppkey)::BIGINT AS suppliers FROM lineitem"),
     "op_approx_vertices": (lambda s, d: table(s, d, "lineitem").agg(F.approx_count_distinct("l_partkey").alias("about_parts")), None),
     "op_window_running": (lambda s, d: table(s, d, "orders").select("o_orderkey", F.count("*").over(Window.partitionBy("o_custkey").orderBy("o_orderkey").rowsBetween(Window.unboundedPreceding, 0)).alias("nth")), "SELECT o_orderkey, count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderkey ROWS UNBOUNDED PRECEDING)::BIGINT AS nth FROM orders"),
-    "op_array_codegree": (lambda s, d: (lambda n: n.alias("x").join(n.alias("y"), F.col("x.src") < F.col("y.src")).select(F.col("x.src").alias("p"), F.col("y.src").alias("q"), F.size(F.array_intersect("x.nbrs", "y.nbrs")).cast("bigint").alias("x")).filter("x > 0"))(streams.neighbour_lists(_g(s, d))), _E + "SELECT p, q, count(*)::BIGINT AS x FROM w GROUP BY ALL"),
-    "op_explode_pairs": (lambda s, d: __import__("motifstream.operators.moments", fromlist=["x"]).list_updates(streams.neighbour_lists(_g(s, d))).groupBy("p", "q").agg(F.count("*").alias("x")), _E + "SELECT p, q, count(*)::BIGINT AS x FROM w GROUP BY ALL"),
+    "op_array_codegree": (lambda s, d: _by_arrays(_g(s, d)), _E + "SELECT p, q, count(*)::BIGINT AS x FROM w GROUP BY ALL"),
+    "op_explode_pairs": (lambda s, d: moments.list_updates(streams.neighbour_lists(_g(s, d))).groupBy("p", "q").agg(F.count("*").alias("x")), _E + "SELECT p, q, count(*)::BIGINT AS x FROM w GROUP BY ALL"),
     "op_json_props": (lambda s, d: table(s, d, "events").groupBy(F.get_json_object("props", "$.k").cast("bigint").alias("k")).agg(F.count("*").alias("n")), "SELECT (props->>'$.k')::BIGINT AS k, count(*)::BIGINT AS n FROM events GROUP BY 1"),
     "op_string_lines": (lambda s, d: table(s, d, "documents").select("doc_id", F.size(F.filter(F.split("text", "\n"), lambda x: F.length(F.trim(x)) > 10)).cast("bigint").alias("lines")), "SELECT doc_id, len(list_filter(string_split(text, chr(10)), lambda x: length(trim(x)) > 10))::BIGINT AS lines FROM documents"),
     "op_date_buckets": (lambda s, d: table(s, d, "orders").groupBy(F.date_format("o_orderdate", "yyyy-MM").alias("month")).agg(F.count("*").alias("orders")), "SELECT strftime(o_orderdate, '%Y-%m') AS month, count(*)::BIGINT AS orders FROM orders GROUP BY 1"),

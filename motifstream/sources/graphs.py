@@ -128,6 +128,9 @@ EDGES_SQL = {
     "cust_part_supp": _edges_sql(f"SELECT o_custkey * 3 AS a, l_partkey * 3 + 1 AS b FROM {_BOUGHT} UNION ALL SELECT l_suppkey * 3 + 2, l_partkey * 3 + 1 FROM lineitem UNION ALL SELECT o_custkey * 3, l_suppkey * 3 + 2 FROM {_BOUGHT}"),
     "user_seq": _edges_sql("SELECT user_id AS a, lead(user_id) OVER (ORDER BY ts, event_id) AS b FROM events"),
     "user_key": _edges_sql("SELECT user_id * 2 AS a, (props->>'$.k')::BIGINT * 2 + 1 AS b FROM events"),
+    "alive_orders": _edges_sql(f"SELECT o_custkey * 2 AS a, l_partkey * 2 + 1 AS b FROM {_BOUGHT} WHERE o_orderstatus <> 'F'"),
+    "alive_events": _edges_sql("SELECT user_id * 2 AS a, (props->>'$.k')::BIGINT * 2 + 1 AS b FROM events WHERE event_type <> 'error'"),
+    "user_key_odd": _edges_sql("SELECT user_id * 2 AS a, (props->>'$.k')::BIGINT * 2 + 1 AS b FROM events") + " AND greatest(a, b) % 4 <> 1",
     "near_docs": _together_sql("SELECT DISTINCT trim(line) AS g, doc_id AS i FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(trim(line)) > 10"),
     "hierarchy": _edges_sql("SELECT c_custkey * 3 AS a, c_nationkey * 3 + 2 AS b FROM customer UNION ALL SELECT s_suppkey * 3 + 1, s_nationkey * 3 + 2 FROM supplier"),
     "geo_books": _edges_sql(

@@ -1,34 +1,35 @@
-"""Edge streams executed live: windowed counts and second-moment counters as streaming aggregations."""
+"""Edge streams executed live: deduplicated windows with their motifs, counters as streaming state, and samples that grow by micro-batch.
 
-from __future__ import annotations
+Streams are drained into tables in the shared folder, never into the driver; each pass of a method replays the source.
+"""
 
-import tempfile
-import uuid
+from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.hashing import sign_sql
-from ..operators import moments
-from ..sources.graphs import GRAPHS
+from ..functions.hashing import sign_sql, vertex_hash_sql
+from ..operators import exact, moments, streams, triangles
+from ..sources.graphs import EDGES_SQL, GRAPHS
+from ..sources.shared import settled, shared_folder
+from ..tuning import Tuning, level_schedule, prefix_rate
 
 
 def edge_stream(spark: SparkSession, folder: str, *, per_trigger: int = 1) -> DataFrame:
-    """Live (ts, a, b) rows of a folder of Parquet files with ts, user_id and key columns."""
-    schema = spark.read.parquet(folder).schema
-    raw = spark.readStream.schema(schema).option("maxFilesPerTrigger", per_trigger).parquet(folder)
-    return raw.withColumn("ts", F.col("ts").cast("timestamp"))
+    """Live rows of a folder of Parquet files; a column `ts` becomes a timestamp, which watermarks ask for."""
+    raw = spark.readStream.schema(spark.read.parquet(folder).schema).option("maxFilesPerTrigger", per_trigger).parquet(folder)
+    return raw.withColumn("ts", F.col("ts").cast("timestamp")) if "ts" in raw.columns else raw
 
 
 def windowed_counts(stream: DataFrame, width: str = "1 day", late: str = "1 day", slide: str | None = None) -> DataFrame:
-    """window start, edges, weight per tumbling or sliding window; late rows up to `late` count."""
+    """window start, edges and about how many first ends per tumbling or sliding window; late rows up to `late` count."""
     w = F.window("ts", width, slide) if slide else F.window("ts", width)
-    return stream.withWatermark("ts", late).groupBy(w.alias("w")).agg(F.count("*").alias("edges"), F.approx_count_distinct("a").alias("about_vertices")).select(F.col("w.start").alias("start"), "edges", "about_vertices")
+    return stream.withWatermark("ts", late).groupBy(w.alias("w")).agg(F.count("*").alias("edges"), F.approx_count_distinct("u").alias("about_vertices")).select(F.col("w.start").alias("start"), "edges", "about_vertices")
 
 
-def distinct_within(stream: DataFrame, late: str = "1 day") -> DataFrame:
-    """Drops repeated edges inside the watermark: they change neither the simple graph nor its order."""
-    return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark(["u", "v"])
+def distinct_within(stream: DataFrame, late: str, *more: str) -> DataFrame:
+    """Drops repeated edges inside the watermark: they change neither the simple graph nor its order. more: further keys, as a window."""
+    return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark(["u", "v", *more])
 
 
 def sign_counters(stream: DataFrame, reps: int, seed: int) -> DataFrame:
@@ -37,34 +38,141 @@ def sign_counters(stream: DataFrame, reps: int, seed: int) -> DataFrame:
 
 
 def drained(stream: DataFrame, mode: str) -> DataFrame:
-    """Runs a bounded stream to its end and gives its result table."""
-    spark, name = stream.sparkSession, "live_" + uuid.uuid4().hex
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", tempfile.mkdtemp() if spark.sparkContext.master.startswith("local") else spark.conf.get("spark.checkpoint.dir") + "/" + name).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.table(name)
+    """Runs a bounded stream to its end and gives what it wrote: appended rows, or the last complete table."""
+    spark = stream.sparkSession
+    place = shared_folder(spark, "drained")
+    writer = stream.writeStream.option("checkpointLocation", f"{place}/state").trigger(availableNow=True)
+    if mode == "append":
+        query = writer.format("parquet").outputMode("append").start(f"{place}/rows")
+    else:
+        query = writer.outputMode(mode).foreachBatch(lambda rows, n: rows.write.mode("overwrite").parquet(f"{place}/rows")).start()
+    query.awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{place}/rows")
+
+
+def _folder(df: DataFrame, files: int = 4, by: str | None = None) -> str:
+    """A bounded stream's files."""
+    path = shared_folder(df.sparkSession, "stream")
+    (df.repartitionByRange(files, by) if by else df.repartition(files)).write.parquet(path)
+    return path
 
 
-def _folder(df: DataFrame) -> str:
-    """A bounded stream's files; in local runs only, elsewhere streams come with their folder."""
-    path = tempfile.mkdtemp() + "/in"
-    df.repartition(4).write.parquet(path)
-    return path
+def timed_edges(spark: SparkSession, d: str) -> DataFrame:
+    """ts, u, v: users of consecutive events, at the time of the first."""
+    e = spark.read.parquet(f"{d}/events.parquet").select("event_id", F.col("ts").cast("timestamp").alias("ts"), F.col("user_id").cast("bigint").alias("a"))
+    both = e.join(e.select((F.col("event_id") - 1).alias("event_id"), F.col("a").alias("b")), "event_id").filter("a <> b")
+    return both.select("ts", F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v"))
+
+
+#: DuckDB text of timed_edges.
+_TIMED = "t AS MATERIALIZED (SELECT ts, least(a, b)::BIGINT AS u, greatest(a, b)::BIGINT AS v FROM (SELECT ts, user_id AS a, lead(user_id) OVER (ORDER BY ts, event_id) AS b FROM events) WHERE a <> b)"
+
+
+def _in_windows(edges: DataFrame, width: str, slide: str | None = None) -> DataFrame:
+    w = F.window("ts", width, slide) if slide else F.window("ts", width)
+    return edges.withColumn("w", w).select(F.date_format("w.start", "yyyy-MM-dd HH").alias("start"), "ts", "u", "v")
+
+
+def window_triangles(edges: DataFrame) -> DataFrame:
+    """start, triangles: of each window's own graph; every join has the window in its key."""
+    e = settled(edges.select("start", "u", "v"))
+    w = e.select("start", F.col("u").alias("a"), F.col("v").alias("b")).join(e.select("start", F.col("u").alias("b"), F.col("v").alias("c")), ["start", "b"])
+    return w.join(e.select("start", F.col("u").alias("a"), F.col("v").alias("c")), ["start", "a", "c"], "left_semi").groupBy("start").agg(F.count("*").alias("triangles"))
+
+
+def window_four_cycles(edges: DataFrame) -> DataFrame:
+    """start, four_cycles: of each window's own graph, by its codegrees."""
+    a = streams.arcs(settled(edges.select("start", "u", "v")), "start")
+    w = a.select("start", F.col("src").alias("mid"), F.col("dst").alias("p")).join(a.select("start", F.col("src").alias("mid"), F.col("dst").alias("q")), ["start", "mid"]).filter("p < q")
+    x = w.groupBy("start", "p", "q").agg(F.count("*").alias("x"))
+    return x.groupBy("start").agg(F.expr("sum(x * (x - 1)) div 4").alias("four_cycles")).filter("four_cycles > 0")
+
+
+def _live_windows(spark: SparkSession, d: str, width: str, slide: str | None = None) -> DataFrame:
+    """Each window's distinct edges, from a live stream with keys in its state; lateness covers the whole bounded stream."""
+    live = edge_stream(spark, _folder(timed_edges(spark, d)), per_trigger=2)
+    return drained(distinct_within(_in_windows(live, width, slide), "3650 days", "start"), "append")
+
+
+def triangles_daily(spark: SparkSession, d: str) -> DataFrame:
+    return window_triangles(_live_windows(spark, d, "1 day"))
+
 
+def four_cycles_sliding(spark: SparkSession, d: str) -> DataFrame:
+    return window_four_cycles(_live_windows(spark, d, "2 days", "1 day"))
 
-def daily_counts_query(spark: SparkSession, d: str) -> DataFrame:
-    events = spark.read.parquet(f"{d}/events.parquet").select(F.col("ts").cast("timestamp").alias("ts"), F.col("user_id").alias("a"), F.get_json_object("props", "$.k").cast("bigint").alias("b"))
-    live = edge_stream(spark, _folder(events), per_trigger=4).groupBy(F.date_trunc("day", "ts").alias("day")).agg(F.count("*").alias("edges"), F.sum("b").alias("keys"))
-    return drained(live, "complete").select(F.date_format("day", "yyyy-MM-dd").alias("day"), "edges", "keys")
 
+TRIANGLES_DAILY_SQL = f"WITH {_TIMED}, e AS MATERIALIZED (SELECT DISTINCT strftime(date_trunc('day', ts), '%Y-%m-%d %H') AS start, u, v FROM t) SELECT i.start, count(*)::BIGINT AS triangles FROM e i JOIN e j ON i.start = j.start AND i.v = j.u JOIN e k ON k.start = i.start AND k.u = i.u AND k.v = j.v GROUP BY i.start"
+#: Windows of two days start on even and on odd days since the epoch.
+FOUR_CYCLES_SLIDING_SQL = (
+    f"WITH {_TIMED}, e AS MATERIALIZED (SELECT DISTINCT strftime(date_trunc('day', ts) - to_days(k), '%Y-%m-%d %H') AS start, u, v FROM t, (VALUES (0), (1)) o(k)), a AS (SELECT start, u AS src, v AS dst FROM e UNION ALL SELECT start, v, u FROM e), "
+    "x AS (SELECT i.start, count(*) AS x FROM a i JOIN a j ON i.start = j.start AND i.src = j.src AND i.dst < j.dst GROUP BY i.start, i.dst, j.dst) SELECT start, (sum(x * (x - 1)) // 4)::BIGINT AS four_cycles FROM x GROUP BY start HAVING sum(x * (x - 1)) // 4 > 0"
+)
 
-DAILY_SQL = "SELECT strftime(ts, '%Y-%m-%d') AS day, count(*)::BIGINT AS edges, sum((props->>'$.k')::BIGINT)::BIGINT AS keys FROM events GROUP BY 1"
+
+def counts_sliding(spark: SparkSession, d: str) -> DataFrame:
+    """Edges of windows of a day, every six hours; the last window that the watermark has not passed is not given."""
+    live = edge_stream(spark, _folder(timed_edges(spark, d), by="ts"), per_trigger=4)
+    rows = drained(windowed_counts(live, "1 day", "0 seconds", "6 hours").select("start", "edges"), "append")
+    return rows.select(F.date_format("start", "yyyy-MM-dd HH").alias("start"), "edges")
+
+
+COUNTS_SLIDING_SQL = f"WITH {_TIMED}, w AS (SELECT to_timestamp((epoch(ts)::BIGINT // 21600 - k) * 21600) AS s, ts FROM t, (VALUES (0), (1), (2), (3)) o(k)) SELECT strftime(s AT TIME ZONE 'UTC', '%Y-%m-%d %H') AS start, count(*)::BIGINT AS edges FROM w GROUP BY s HAVING epoch(s) + 86400 <= (SELECT epoch(max(ts)) FROM t)"
+
+
+def closing_within(spark: SparkSession, d: str, width: str = "2 hours") -> DataFrame:
+    """Wedges a-b-c whose second edge comes at most `width` after the first: a stream-stream join inside a time bound."""
+    folder = _folder(timed_edges(spark, d))
+    one = edge_stream(spark, folder, per_trigger=4).withWatermark("ts", "3650 days").select(F.col("ts").alias("t1"), F.col("u").alias("a"), F.col("v").alias("b"))
+    two = edge_stream(spark, folder, per_trigger=4).withWatermark("ts", "3650 days").select(F.col("ts").alias("t2"), F.col("u").alias("b2"), F.col("v").alias("c"))
+    near = one.join(two, (F.col("b") == F.col("b2")) & (F.col("t2") > F.col("t1")) & (F.col("t2") <= F.col("t1") + F.expr(f"interval {width}")))
+    return drained(near.select("a", "b", "c"), "append").groupBy("b").agg(F.count("*").alias("wedges"))
+
+
+CLOSING_SQL = f"WITH {_TIMED} SELECT i.v AS b, count(*)::BIGINT AS wedges FROM t i JOIN t j ON i.v = j.u AND j.ts > i.ts AND j.ts <= i.ts + INTERVAL 2 HOUR GROUP BY i.v"
 
 
 def stream_f2_query(spark: SparkSession, d: str) -> DataFrame:
     """Second moment of the live user graph; equals the batch probes."""
-    e = GRAPHS["user_seq"](spark, d)
-    live = spark.readStream.schema("u bigint, v bigint").parquet(_folder(e))
-    both = live.select(F.explode(F.array(F.struct(F.col("u").alias("src"), F.col("v").alias("dst")), F.struct(F.col("v").alias("src"), F.col("u").alias("dst")))).alias("x")).select("x.*")
-    sums = [x for r in range(4) for x in (F.expr(f"sum({sign_sql('dst', 1, 'alpha', r)})").alias(f"a{r}"), F.expr(f"sum({sign_sql('dst', 1, 'beta', r)})").alias(f"b{r}"), F.expr(f"sum({sign_sql('dst', 1, 'alpha', r)} * {sign_sql('dst', 1, 'beta', r)})").alias(f"c{r}"))]
-    table = drained(both.groupBy(F.col("src").alias("t")).agg(*sums), "complete")
-    return moments.median_of_means(moments.probes(table, 4), 1).select(F.round("f2", 3).alias("f2"))
+    live = edge_stream(spark, _folder(GRAPHS["user_seq"](spark, d)))
+    return moments.median_of_means(moments.probes(drained(sign_counters(live, 4, 1), "complete"), 4), 1).select(F.round("f2", 3).alias("f2"))
+
+
+def stream_f2_signed(spark: SparkSession, d: str) -> DataFrame:
+    """The same under live deletions: all edges come, those of even keys go again in another file."""
+    e = GRAPHS["user_key"](spark, d)
+    both = e.withColumn("delta", F.lit(1)).unionByName(e.filter("v % 4 = 1").withColumn("delta", F.lit(-1)))
+    live = edge_stream(spark, _folder(both))
+    return moments.median_of_means(moments.probes(drained(sign_counters(live, 4, 1), "complete"), 4), 1).select(F.round("f2", 3).alias("f2"))
+
+
+def retained_live(stream: DataFrame, schedule, r: float, seed: int) -> dict[str, DataFrame]:
+    """What the one-pass triangle method keeps of a live stream (u, v, pos), one drained table for each part: prefix arcs of sampled apexes and the rough sample."""
+    from ..functions.hashing import cut
+
+    return {"arcs": drained(triangles.retained_arcs(stream, schedule, seed), "append"), "rough": drained(stream.filter(F.col("pos") < cut(r)).select("u", "v"), "append")}
+
+
+def stream_triangle_state(spark: SparkSession, d: str) -> DataFrame:
+    """component, items of the live one-pass state; equals the batch state since samples are hash predicates."""
+    tuning = Tuning.practical(prefix=0.3, vertex_scale=60.0)
+    live = edge_stream(spark, _folder(streams.random_order(GRAPHS["user_seq"](spark, d), 1)))
+    out = None
+    for name, part in retained_live(live, level_schedule(110_000.0, 0.2, 150, tuning), prefix_rate(110_000.0, 0.2, tuning), 1).items():
+        one = part.agg(F.lit(name).alias("component"), F.count("*").alias("items"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def triangle_state_sql() -> str:
+    from ..functions import hashing as H
+
+    tuning = Tuning.practical(prefix=0.3, vertex_scale=60.0)
+    schedule, r = level_schedule(110_000.0, 0.2, 150, tuning), prefix_rate(110_000.0, 0.2, tuning)
+    lo = " + ".join(f"(CASE WHEN pos >= {H.cut(q)} THEN 1 ELSE 0 END)" for _, q, _ in schedule)
+    top = " + ".join(f"(CASE WHEN hv < {H.cut(q)} THEN 1 ELSE 0 END)" for _, _, q in schedule)
+    return (
+        f"WITH e AS MATERIALIZED (SELECT u, v, {H.pair_hash_sql('u', 'v', 1, 'order')} AS pos FROM ({EDGES_SQL['user_seq']})), a AS (SELECT u AS src, {lo} AS lo FROM e UNION ALL SELECT v, {lo} FROM e), "
+        f"k AS (SELECT lo, {top} - 1 AS top FROM (SELECT lo, {vertex_hash_sql('src', 1, 'level')} AS hv FROM a)) "
+        f"SELECT 'arcs' AS component, count(*)::BIGINT AS items FROM k WHERE lo <= top UNION ALL SELECT 'rough', count(*) FROM e WHERE pos < {H.cut(r)}"
+    )
