@@ -1,13 +1,17 @@
-"""Personal data in texts: base patterns, and terms that give a protected value away.
+"""Personal data in texts: base patterns, credentials, and terms that give a protected value away.
 
-Base spans are e-mail and IP addresses, card and phone numbers. Every value found is a protected entity. From all
+Base spans are e-mail and IP addresses, card and phone numbers; credentials are long runs that mix letters and digits as no
+word does. Every value found is a protected entity, and so is every kind of value ("some e-mail address stands here"). From all
 texts, the co-occurrence of entities with all terms of their texts gives the pointwise mutual information of each
 term and entity; its ratio to the entity's own information tells how much of the entity the term
-discloses. Terms over `generalise` are replaced by a common name, terms over `remove` are taken out, at each of
+discloses. Terms over `generalise` are replaced by the name of what they disclose, terms over `remove` are taken out, at each of
 their places in texts with that entity. A pair needs `support` different texts, since a single one proves nothing.
 
+All spans of a text follow from the text, so texts are known by their hash from the first scan on. Terms are counted
+in the scan and leave a task as sums; a term travels with a text only if a fixed-size filter says that it discloses one of its entities.
+
 Null text counts as empty, without spans. Patterns run over whole texts in linear time. Repeated
-rows give repeated results; for statistics, equal texts count once. Empty table: no rows.
+rows give repeated results; for statistics, equal texts count once. Empty table: no rows. Extra columns pass through.
 """
 
 from __future__ import annotations
@@ -18,18 +22,21 @@ from collections import Counter
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Scratch, bit_filter, in_filter, read_table
-from .substring_dedup import _flagged
+from .common import Scratch, bit_filter, chained, in_filter, read_table, rows_in, tidy
 
-KINDS = ("email", "ip", "card", "phone", "term")
+KINDS = ("email", "ip", "card", "phone", "secret", "term")
+BASE = KINDS[:4]
 #: Patterns; a digit run can't start inside a run whose start has failed, which the look-behinds say.
 _AT = re.compile(r"@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 _IP = re.compile(r"(?<![0-9])[0-9]+\.[0-9]+\.[0-9]+\.[0-9]+")
 _CARD = re.compile(r"(?<![0-9])[0-9](?:[\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
+_RUN = re.compile(r"[A-Za-z0-9]{16,}")
+_SWITCH = re.compile(r"(?<=[0-9])[A-Za-z]|(?<=[A-Za-z])[0-9]")
 _TERM = re.compile(r"[^\W\d_]{3,}")
 _LOCAL_CHARS = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 
@@ -70,9 +77,26 @@ def base_spans(text: str) -> list[tuple[int, int, str]]:
     return sorted(out, key=lambda x: (x[0], KINDS.index(x[2]), x[1]))
 
 
+def secret_spans(text: str, base) -> list[tuple[int, int, str]]:
+    """Credentials: runs of 16 or more letters and digits that change between both three times, or hold capitals and digits only."""
+    out = []
+    for m in _RUN.finditer(text):
+        run = m[0]
+        if (run.isupper() and any(c.isdigit() for c in run) or len(_SWITCH.findall(run)) >= 3) and not any(s < m.end() and m.start() < e for s, e, _ in base):
+            out.append((m.start(), m.end(), "secret"))
+    return out
+
+
+def value_spans(text: str) -> tuple[list[tuple[int, int, str]], list[tuple[int, int, str]]]:
+    """Base spans, and these with credentials; in order."""
+    base = base_spans(text)
+    more = secret_spans(text, base)
+    return base, sorted(base + more, key=lambda x: (x[0], KINDS.index(x[2]), x[1])) if more else base
+
+
 def entity_of(kind: str, value: str) -> str:
     """The protected value of a span, free of its spelling."""
-    return f"{kind}:" + (value.lower() if kind == "email" else value if kind == "ip" else re.sub(r"[^0-9]", "", value))
+    return f"{kind}:" + (value.lower() if kind == "email" else value if kind in ("ip", "secret") else re.sub(r"[^0-9]", "", value))
 
 
 def _joined(spans) -> str:
@@ -92,91 +116,112 @@ def _places(text: str, spans) -> dict[str, list[tuple[int, int]]]:
     return out
 
 
-_FOUND = "n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, base_sha256 string, base array<struct<start:bigint,kind:string,end:bigint>>, entities array<string>"
+_SPAN = "array<struct<start:bigint,rank:bigint,kind:string,end:bigint,mark:string>>"
+_SPANS = pa.list_(pa.struct([("start", pa.int64()), ("rank", pa.int64()), ("kind", pa.string()), ("end", pa.int64()), ("mark", pa.string())]))
+_FOUND = f"n_email bigint, n_ip bigint, n_card bigint, n_phone bigint, base_sha256 string, spans {_SPAN}, entities array<string>, held string"
 
 
 def _scan(batches):
+    """Counts, spans and entities of each text, and the text itself (`held`) if it has an entity."""
     for batch in batches:
-        counts: list[list[int]] = [[], [], [], []]
-        sums, base, entities = [], [], []
+        counts: list[list[int]] = [[] for _ in BASE]
+        sums, marked, entities, held = [], [], [], []
         for text in batch.column(2).to_pylist():
-            spans = base_spans(text) if text else []
-            for column, kind in zip(counts, KINDS, strict=False):
-                column.append(sum(x[2] == kind for x in spans))
-            sums.append(hashlib.sha256(_joined(spans).encode()).hexdigest())
-            base.append([{"start": s, "kind": k, "end": e} for s, e, k in spans])
-            entities.append(sorted({entity_of(k, text[s:e]) for s, e, k in spans}))
-        at = pa.int64()
+            base, spans = value_spans(text) if text else ([], [])
+            for column, kind in zip(counts, BASE, strict=True):
+                column.append(sum(x[2] == kind for x in base))
+            sums.append(hashlib.sha256(_joined(base).encode()).hexdigest())
+            marked.append([{"start": s, "rank": KINDS.index(k), "kind": k, "end": e, "mark": f"<{k.upper()}>"} for s, e, k in spans])
+            entities.append(sorted({entity_of(k, text[s:e]) for s, e, k in spans} | {k for _, _, k in spans}))
+            held.append(text if spans else None)
         yield pa.RecordBatch.from_arrays(
-            [batch.column(0), batch.column(1), *(pa.array(c, at) for c in counts), pa.array(sums, pa.string()), pa.array(base, pa.list_(pa.struct([("start", at), ("kind", pa.string()), ("end", at)]))), pa.array(entities, pa.list_(pa.string()))],
-            ["doc_id", "print", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "base", "entities"],
+            [batch.column(0), batch.column(1), *(pa.array(c, pa.int64()) for c in counts), pa.array(sums, pa.string()), pa.array(marked, _SPANS), pa.array(entities, pa.list_(pa.string())), pa.array(held, pa.string())],
+            ["doc_id", "print", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans", "entities", "held"],
         )
 
 
-def _terms_of(some: bytes, size: int):
-    """A row with its places for each term of the texts whose print is in the filter."""
-    kind = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
+def _summed(counts: Counter, names: list[str]) -> pa.RecordBatch:
+    columns = list(zip(*counts, strict=True)) if counts else [() for _ in names]
+    out = pa.RecordBatch.from_arrays([*(pa.array(c, pa.string()) for c in columns), pa.array(list(counts.values()), pa.int64())], [*names, "n"])
+    counts.clear()
+    return out
+
+
+def _joint_counts(most: int = 1 << 17):
+    """How many texts of a task have each entity and term together."""
+
+    def run(batches):
+        counts: Counter = Counter()
+        for batch in batches:
+            for text, entities in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                terms = _places(text, [(s, e, k) for s, e, k in value_spans(text)[1]])
+                for entity in entities:
+                    counts.update((entity, t) for t in terms)
+                if len(counts) > most:
+                    yield _summed(counts, ["entity", "term"])
+        yield _summed(counts, ["entity", "term"])
+
+    return run
+
+
+def _term_counts(at: int, most: int = 1 << 17):
+    """How many texts of a task have each term."""
 
     def run(batches):
-        bits = np.frombuffer(some, np.uint64)
+        counts: Counter = Counter()
         for batch in batches:
-            for i in np.flatnonzero(in_filter(bits, size, batch.column(1).to_numpy())).tolist():
-                text = batch.column(2)[i].as_py() or ""
-                places = _places(text, base_spans(text))
-                row = batch.slice(i, 1).take(pa.array([0] * len(places), pa.int64()))
-                spots = [[{"start": s, "end": e} for s, e in x] for x in places.values()]
-                yield pa.RecordBatch.from_arrays([row.column(0), row.column(1), pa.array(list(places), pa.string()), pa.array(spots, kind)], ["doc_id", "print", "term", "places"])
+            for text in batch.column(at).to_pylist():
+                if text:
+                    counts.update({(t,) for t in _TERM.findall(text.lower())})
+                if len(counts) > most:
+                    yield _summed(counts, ["term"])
+        yield _summed(counts, ["term"])
 
     return run
 
 
-def _terms_in(texts: DataFrame, held: DataFrame) -> DataFrame:
-    """(doc_id, print, term, places) of the texts with a print of held."""
-    prints = held.select("print").distinct()
-    schema = f"doc_id {dict(texts.dtypes)['doc_id']}, print bigint, term string, places array<struct<start:bigint,end:bigint>>"
-    return texts.mapInArrow(_terms_of(*bit_filter(prints, "print", prints.count())), schema)
+def _pair_key(entity, term):
+    return F.xxhash64(F.concat(entity, F.lit("\n"), term))
 
 
-def _term_counts(terms: set[str], copied: bytes, size: int):
-    """How many texts of a task have each of the terms; those of texts that may have copies singly, with their print."""
+def _disclosing(bits: bytes, size: int):
+    """The places of the terms of each text that may disclose one of its entities."""
+    spots = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
 
     def run(batches):
-        counts, bits = Counter(), np.frombuffer(copied, np.uint64)
+        table = np.frombuffer(bits, np.uint64)
         for batch in batches:
-            maybe, prints, here = in_filter(bits, size, batch.column(0).to_numpy()), [], []
-            for print_, text, several in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), maybe.tolist(), strict=True):
-                found = terms.intersection(_TERM.findall(text.lower())) if text else ()
-                if several:
-                    prints += [print_] * len(found)
-                    here += found
-                else:
-                    counts.update(found)
-            yield pa.RecordBatch.from_arrays([pa.array(prints, pa.int64()), pa.array(here, pa.string()), pa.array([1] * len(here), pa.int64())], ["print", "term", "n"])
-        yield pa.RecordBatch.from_arrays([pa.nulls(len(counts), pa.int64()), pa.array(list(counts), pa.string()), pa.array(list(counts.values()), pa.int64())], ["print", "term", "n"])
+            prints, pairs, kinds, places = [], [], [], []
+            for print_, text, entities in zip(*(batch.column(c).to_pylist() for c in range(3)), strict=True):
+                terms = _places(text, value_spans(text)[1])
+                for entity in entities:
+                    keys = np.array([xxhash.xxh64_intdigest(f"{entity}\n{t}", seed=42) for t in terms], np.uint64).view(np.int64)
+                    for (_, here), key, maybe in zip(terms.items(), keys.tolist(), in_filter(table, size, keys).tolist(), strict=True):
+                        if maybe:
+                            prints.append(print_)
+                            pairs.append(key)
+                            kinds.append(entity.split(":", 1)[0])
+                            places.append([{"start": s, "end": e} for s, e in here])
+            yield pa.RecordBatch.from_arrays([pa.array(prints, pa.int64()), pa.array(pairs, pa.int64()), pa.array(kinds, pa.string()), pa.array(places, spots)], ["print", "pair", "about", "places"])
 
     return run
 
 
-def disclosures(texts: DataFrame, found: DataFrame, held: DataFrame, store: Scratch, *, support: int, least: float, broadcast_rows: int = 100_000) -> DataFrame:
-    """(entity, term, share): how much of the entity's information the term gives away, over all texts."""
-    entities = store.keep(held.groupBy("entity").agg(F.count("*").alias("of_entity")).filter(F.col("of_entity") >= support), "entities")
-    if entities.isEmpty():  # then no pair has enough texts either
-        return entities.select("entity", F.lit("").alias("term"), F.lit(0.0).alias("share"))
-    often = store.keep(held.join(entities.select("entity"), "entity", "left_semi").select("print", "entity"), "often")
-    near = _terms_in(texts, often).select("print", "term").distinct().join(often, "print")
-    joint = store.keep(near.groupBy("entity", "term").agg(F.count("*").alias("together")).filter(F.col("together") >= support), "joint")
-    if joint.isEmpty():
-        return joint.select("entity", "term", F.lit(0.0).alias("share"))
-    terms = store.keep(joint.select("term").distinct(), "terms")
+def disclosures(texts: DataFrame, found: DataFrame, holders: DataFrame, store: Scratch, *, support: int, least: float) -> DataFrame:
+    """(entity, term, share): how much of the entity's information the term gives away, over all different texts.
+
+    texts: print, text; found: print of each row; holders: one row for each text with entities.
+    """
+    together = holders.select("held", "entities").mapInArrow(tidy(_joint_counts()), "entity string, term string, n bigint")
+    joint = store.keep(together.groupBy("entity", "term").agg(F.sum("n").alias("together")).filter(F.col("together") >= support), "joint")
     prints = store.keep(found.groupBy("print").agg(F.count("*").alias("copies")), "prints")
-    if terms.count() <= broadcast_rows:
-        copied = prints.filter("copies > 1")
-        bits, size = bit_filter(copied, "print", copied.count())
-        counted = texts.select("print", "text").mapInArrow(_term_counts({r["term"] for r in terms.collect()}, bits, size), "print bigint, term string, n bigint")
-        counted = counted.groupBy("print", "term").agg(F.when(F.col("print").isNull(), F.sum("n")).otherwise(1).alias("n")).groupBy("term").agg(F.sum("n").alias("of_term"))
-    else:  # too many to send around: count every term, then join
-        words = texts.select("print", F.explode(F.array_distinct(F.split(F.lower("text"), "[^\\p{L}]+"))).alias("term"))
-        counted = words.join(terms, "term", "left_semi").distinct().groupBy("term").agg(F.count("*").alias("of_term"))
+    copied = prints.filter("copies > 1")
+    bits, size = bit_filter(copied, "print", copied.count())
+    texts = texts.select("print", "text")
+    single = texts.mapInArrow(chained(rows_in(bits, size, False), _term_counts(1)), "term string, n bigint")
+    copies = texts.mapInArrow(tidy(rows_in(bits, size, True)), texts.schema).dropDuplicates(["print"]).mapInArrow(tidy(_term_counts(1)), "term string, n bigint")
+    counted = single.unionByName(copies).groupBy("term").agg(F.sum("n").alias("of_term"))
+    entities = holders.select(F.explode("entities").alias("entity")).groupBy("entity").agg(F.count("*").alias("of_entity"))
     total = prints.count()
     both = joint.join(counted, "term").join(entities, "entity")
     own = F.log2(F.lit(float(total)) / F.col("of_entity"))
@@ -185,65 +230,72 @@ def disclosures(texts: DataFrame, found: DataFrame, held: DataFrame, store: Scra
     return store.keep(both.select("entity", "term", share.alias("share")).filter(F.col("share") >= least), "disclosures")
 
 
-def find_pii(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", support: int = 3, generalise: float = 0.75, remove: float = 0.95, store: Scratch | None = None) -> DataFrame:
-    """doc_id, print (hash of the text), counts of base spans, base_sha256, and spans: (start, rank, kind, end, removed) of base spans and disclosing terms."""
-    store = store or Scratch(docs.sparkSession, "pii")
-    kind = dict(docs.dtypes)[id_col]
-    texts = docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(F.col(text_col).cast("string")).alias("print"), F.col(text_col).cast("string").alias("text"))
-    found = store.keep(texts.mapInArrow(_scan, f"doc_id {kind}, print bigint, {_FOUND}"), "found")
-    held = found.filter(F.size("entities") > 0).select("print", F.explode("entities").alias("entity")).distinct()
-    shares = disclosures(texts, found, held, store, support=support, least=generalise)
-    spans = F.transform("base", lambda x: F.struct(x["start"].alias("start"), F.array_position(F.array(*map(F.lit, KINDS)), x["kind"]).alias("rank"), x["kind"].alias("kind"), x["end"].alias("end"), F.lit(True).alias("removed")))
-    rows = found.select("doc_id", "print", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", spans.alias("spans"))
-    if shares.isEmpty():
-        return rows
-    told = store.keep(held.join(shares, "entity").groupBy("print", "term").agg(F.max("share").alias("share")), "told")
-    terms = _terms_in(texts, told).join(told, ["print", "term"]).select("doc_id", "print", "share", F.explode("places").alias("x")).select("doc_id", "print", "share", "x.*")
-    term = F.struct(F.col("start"), F.lit(len(KINDS)).cast("bigint").alias("rank"), F.lit("term").alias("kind"), F.col("end"), (F.col("share") >= remove).alias("removed"))
-    term = terms.groupBy("doc_id", "print", "start", "end").agg(F.max("share").alias("share")).select("doc_id", "print", term.alias("t"))
-    term = store.keep(term.groupBy("doc_id", "print").agg(F.collect_list("t").alias("terms")), "term-spans")
-    more = F.sort_array(F.concat("spans", F.coalesce("terms", F.expr("cast(array() as array<struct<start:bigint,rank:bigint,kind:string,end:bigint,removed:boolean>>)"))))
-    return rows.join(term, ["doc_id", "print"], "left").withColumn("spans", more).drop("terms")
-
-
-def _masked(keep: int):
-    """Replaces the spans; overlapping ones are one."""
+def _by_print(rows: DataFrame, told: DataFrame, salts: int = 8) -> DataFrame:
+    """Rows with what is told of their text's hash, if anything; a text with very many copies goes to several tasks."""
+    spread = told.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    return rows.withColumn("salt", F.floor(F.rand(7) * salts).cast("int")).join(spread, ["print", "salt"], "left").drop("salt")
 
-    def run(batches):
-        for batch in batches:
-            at = batch.schema.get_field_index("text")
-            out = []
-            for text, spans in zip(batch.column(at).to_pylist(), batch.column("_spans").to_pylist(), strict=True):
-                parts, done = [], 0
-                for x in spans or ():
-                    if x["start"] >= done:
-                        parts += [text[done : x["start"]], "" if x["kind"] == "term" and x["removed"] else f"<{x['kind'].upper()}>"]
-                    done = max(done, x["end"])
-                out.append("".join([*parts, text[done:]]) if text is not None else None)
-            columns = [*batch.columns[:keep]]
-            columns[at] = pa.array(out, batch.schema.field(at).type)
-            yield pa.RecordBatch.from_arrays(columns, batch.schema.names[:keep])
 
-    return run
+def _searched(texts: DataFrame, store: Scratch, support: int, generalise: float, remove: float) -> tuple[DataFrame, DataFrame]:
+    """What the scan found in each row (doc_id, print, ...), and (print, terms) for texts with disclosing terms. texts: doc_id, print, text."""
+    found = store.keep(texts.mapInArrow(tidy(_scan), f"doc_id {dict(texts.dtypes)['doc_id']}, print bigint, {_FOUND}"), "found")
+    holders = store.keep(found.filter("held is not null").select("print", "held", "entities").dropDuplicates(["print"]), "holders")
+    shares = disclosures(texts, found, holders, store, support=support, least=generalise).select(_pair_key("entity", "term").alias("pair"), "share")
+    bits, size = bit_filter(shares, "pair", shares.count())
+    hits = holders.select("print", "held", "entities").mapInArrow(tidy(_disclosing(bits, size)), "print bigint, pair bigint, about string, places array<struct<start:bigint,end:bigint>>")
+    hits = hits.join(shares, "pair").select("print", "share", "about", F.explode("places").alias("x")).groupBy("print", "x.start", "x.end").agg(F.max(F.struct("share", "about")).alias("m"))
+    mark = F.when(F.col("m.share") >= remove, "").otherwise(F.concat(F.lit("<"), F.upper("m.about"), F.lit(" TERM>")))
+    term = F.struct("start", F.lit(KINDS.index("term")).cast("bigint").alias("rank"), F.lit("term").alias("kind"), "end", mark.alias("mark"))
+    return found, store.keep(hits.groupBy("print").agg(F.collect_list(term).alias("terms")), "term-spans")
+
+
+def _merged(spans: str, terms: str):
+    return F.sort_array(F.concat(spans, F.coalesce(terms, F.array().cast(_SPAN))))
 
 
-def sanitise(docs: DataFrame, *, store: Scratch | None = None, **options) -> DataFrame:
-    """docs (columns doc_id and text among them) with personal data and disclosing terms replaced in text."""
+def _texts_of(docs: DataFrame, text_col: str, *more):
+    text = F.col(f"`{text_col}`").cast("string")
+    return docs.select(*more, F.xxhash64(text).alias("print"), text.alias("text"))
+
+
+def find_pii(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", support: int = 3, generalise: float = 0.75, remove: float = 0.95, store: Scratch | None = None) -> DataFrame:
+    """doc_id, print (hash of the text), counts of base spans, base_sha256, and spans: (start, rank, kind, end, mark) of base spans, credentials and disclosing terms; mark: what stands for it."""
+    store = store or Scratch(docs.sparkSession, "pii")
+    found, terms = _searched(_texts_of(docs, text_col, F.col(f"`{id_col}`").alias("doc_id")), store, support, generalise, remove)
+    columns = ["doc_id", "print", "n_email", "n_ip", "n_card", "n_phone", "base_sha256"]
+    with_terms = _by_print(found.filter("held is not null").select(*columns, "spans"), terms).select(*columns, _merged("spans", "terms").alias("spans"))
+    return found.filter("held is null").select(*columns, "spans").unionByName(with_terms)
+
+
+def _masked(batches):
+    """Replaces the spans; overlapping ones are one."""
+    for batch in batches:
+        out = []
+        for text, spans in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
+            parts, done = [], 0
+            for x in spans or ():
+                if x["start"] >= done:
+                    parts += [text[done : x["start"]], x["mark"]]
+                done = max(done, x["end"])
+            out.append("".join([*parts, text[done:]]) if text is not None else None)
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.string())], ["row", "text"])
+
+
+def sanitise(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", support: int = 3, generalise: float = 0.75, remove: float = 0.95, store: Scratch | None = None) -> DataFrame:
+    """docs with personal data and disclosing terms replaced in the text; all other columns as they are."""
     store = store or Scratch(docs.sparkSession, "pii")
-    found = find_pii(docs, store=store, **options).filter(F.size("spans") > 0).select("doc_id", "print", F.col("spans").alias("_spans")).dropDuplicates(["doc_id", "print"])
-    found = store.keep(found, "to-mask")
-    bits, size = bit_filter(found, "doc_id", found.count())
-    names = docs.columns
-    ordered = docs.select(F.col("doc_id").alias("_key"), "*")
-    flagged = ordered.mapInArrow(_flagged(bits, size), ordered.withColumn("maybe", F.lit(True)).schema)
-    clean = flagged.filter("not maybe").select(*names)
-    rest = flagged.filter("maybe").select(*names).withColumn("_print", F.xxhash64("text"))
-    keyed = found.withColumnRenamed("doc_id", "_id").withColumnRenamed("print", "_p")
-    rest = rest.join(keyed, (F.col("doc_id") == F.col("_id")) & (F.col("_print") == F.col("_p")), "left").select(*names, "_spans")
-    return clean.unionByName(rest.mapInArrow(_masked(len(names)), docs.schema))
+    found, terms = _searched(_texts_of(docs, text_col, F.col(f"`{id_col}`").alias("doc_id")), store, support, generalise, remove)
+    spans = found.filter("held is not null").select("print", "spans").dropDuplicates(["print"])
+    told = store.keep(spans.join(terms, "print", "left").select("print", _merged("spans", "terms").alias("spans")), "to-mask")
+    bits, size = bit_filter(told, "print", told.count())
+    rows = _texts_of(docs, text_col, F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row")).select("print", "row", "text")
+    clean = rows.select("print", "row").mapInArrow(tidy(rows_in(bits, size, False)), rows.select("print", "row").schema).select("row.*")
+    maybe = rows.mapInArrow(tidy(rows_in(bits, size, True)), rows.schema)
+    done = _by_print(maybe, told).select("row", "text", "spans").mapInArrow(tidy(_masked), maybe.select("row", "text").schema)
+    return clean.unionByName(done.select(*((F.col("text") if c == text_col else F.col(f"row.`{c}`")).alias(c) for c in docs.columns)))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = find_pii(read_table(spark, sf_dir, "documents"))
     text = F.array_join(F.transform("spans", lambda x: F.concat_ws(":", x["kind"], x["start"].cast("string"), x["end"].cast("string"))), ",")
-    return found.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", text.alias("spans"))
+    return found.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", text.alias("spans"), F.size("spans").cast("bigint").alias("n_spans"))
