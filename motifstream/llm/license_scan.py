@@ -1,22 +1,27 @@
-"""Licence notices in texts: MinHash bands over overlapping windows, then exact containment; DataFrame functions only.
+"""Licence notices in texts: MinHash bands over overlapping windows retrieve templates, then exact containment; DataFrame functions only.
 
 Texts and templates become words of letters and digits in lower case, and shingles of `shingle` words.
 For a template of m words the windows are 5m/4 words wide and a quarter of m apart, so that
-every occurrence lies whole in some window. Windows without any shingle of the template can't
-contain it and are passed over. A window retrieves the template if one of `bands` one-row MinHash bands agrees: at the
-least Jaccard similarity that a match can have (0.55 for a containment of 0.8) eight bands
-miss fewer than 2 of 1,000. A retrieved template matches if the window contains at least `containment` of its shingles.
-
-Everything happens inside a row: no shuffle, nothing to become hot. Null or empty text: no licence.
-Repeated rows are scanned one by one, long texts whole.
+every occurrence lies whole in some window. A one-row MinHash band of a window agrees with the template's if the least hash is the same, which
+means that the window holds the very shingle that gives the template's least hash. So the band table (shingle, band, template) is joined with the
+shingles of the texts: only windows around a hit can agree in that band, and only in those the band's least hash is computed. The number of bands
+follows from the least Jaccard similarity that a match can have, so that at most `miss` of the matches agree in no band.
+A retrieved template matches if the window contains at least `containment` of its shingles.
+
+The cost of a text doesn't depend on the number of templates: its shingles are looked up in one hash set of all bands' shingles, and only
+hits, with the shingles around them, are joined. Templates are rules: their bands' shingles (templates times bands) are in the plan.
+Shingles are told apart by 64-bit hashes. Null or empty text: no licence. An empty table gives no rows, no templates no licence. Repeated rows are
+scanned one by one, long texts whole; equal texts have equal matches, so that these are kept by the text's hash. Extra columns are ignored.
 """
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import read_table
+from .common import Scratch, read_table
 from .line_quality import _let
 
 #: Public licence notices; fixed values.
@@ -47,51 +52,69 @@ def _shingles(words: Column, k: int) -> Column:
     return _let(words, from_words)
 
 
-def _band(items: Column, band: int) -> Column:
-    return F.array_min(F.transform(items, lambda h: F.xxhash64(h, F.lit(band))))
+def _width(m, shingle: int):
+    """Shingles of a window for a template of m words."""
+    return m + F.greatest(F.lit(1), F.floor(m / 4)) - shingle + 1
+
+
+def bands_for(m: int, shingle: int, containment: float, miss: float) -> int:
+    """Bands of which one agrees at least, but for `miss` of the windows that contain as much of a template of m words."""
+    items, width = m - shingle + 1, m + max(1, m // 4) - shingle + 1
+    shared = math.ceil(containment * items)
+    least = shared / (items + width - shared)
+    return 1 if least >= 1 else max(1, math.ceil(math.log(miss) / math.log(1 - least)))
+
+
+def template_table(spark: SparkSession, templates: dict[str, str], shingle: int, containment: float, miss: float) -> DataFrame:
+    """name, m (words), items (distinct shingles) and bands: the least hash of each, with the shingle that gives it."""
+    words = spark.createDataFrame(list(templates.items()), "name string, body string").select("name", _words(F.col("body")).alias("w"))
+    items = words.select("name", F.size("w").alias("m"), F.array_distinct(_shingles(F.col("w"), shingle)).alias("items")).filter(F.size("items") > 0)
+    most = max((bands_for(max(shingle, len(t.split())), shingle, containment, miss) for t in templates.values()), default=1)
+    bands = F.transform(F.sequence(F.lit(0), F.lit(most - 1)), lambda b: F.array_min(F.transform("items", lambda h: F.struct(F.xxhash64(h, b).alias("least"), h.alias("h")))))
+    return items.withColumn("bands", bands)
+
+
+_MATCHES = "array<struct<name:string,share:double,start:bigint>>"
 
 
-def scan_licenses(docs: DataFrame, *, templates: dict[str, str] | None = None, id_col: str = "doc_id", text_col: str = "text", shingle: int = 3, bands: int = 8, containment: float = 0.8) -> DataFrame:
+def scan_licenses(docs: DataFrame, *, templates: dict[str, str] | None = None, id_col: str = "doc_id", text_col: str = "text", shingle: int = 3, containment: float = 0.8, miss: float = 0.002, store: Scratch | None = None) -> DataFrame:
     """doc_id, n_licenses and matches: an array of (name, share, start word) of the best window of each template that matches."""
     spark = docs.sparkSession
-    known = TEMPLATES if templates is None else templates
-    one = spark.range(1).select(*(F.struct(_shingles(_words(F.lit(t)), shingle).alias("s"), F.size(_words(F.lit(t))).alias("m")).alias(f"t{i}") for i, t in enumerate(known.values())))
-    sized = one.select(*(F.struct(F.array_distinct(f"t{i}.s").alias("s"), f"t{i}.m", F.array(*(_band(F.col(f"t{i}.s"), b) for b in range(bands))).alias("b")).alias(f"t{i}") for i in range(len(known)))).first() if known else ()
-    facts = [(name, list(r["s"]), r["m"], list(r["b"])) for name, r in zip(known, sized, strict=True) if r["s"]]
-
-    def longs(values) -> Column:
-        return F.array(*map(F.lit, values)).cast("array<bigint>")
-
-    def best(h: Column, name: str, items: list[int], m: int, signature: list[int]) -> Column:
-        """The best window of one template, or null."""
-        width, stride = m + max(1, m // 4) - shingle + 1, max(1, m // 4)
-        hits = F.filter(F.transform(h, lambda x, i: F.when(x.isin(items), i)), lambda i: i.isNotNull())
-        back = F.sequence(F.lit(0), F.lit(width // stride))
-        starts = F.array_distinct(F.flatten(F.transform(hits, lambda i: F.transform(back, lambda j: F.greatest((F.floor(i / stride) - j) * stride, F.lit(0))))))
-
-        def judged(s: Column) -> Column:
-            def of_window(w: Column) -> Column:
-                retrieved = F.lit(False)
-                for b, value in enumerate(signature):
-                    retrieved = retrieved | (_band(w, b) == F.lit(value))
-                share = F.size(F.array_intersect(w, longs(items))) / len(items)
-                return F.when(retrieved & (share >= containment), F.struct(F.lit(name).alias("name"), share.alias("share"), s.cast("bigint").alias("start")))
-
-            return _let(F.slice(h, s.cast("int") + 1, F.lit(width)), of_window)
-
-        found = F.filter(F.transform(starts, judged), lambda x: x.isNotNull())
-        return F.aggregate(found, F.lit(None).cast("struct<name:string,share:double,start:bigint>"), lambda a, x: F.when(a.isNull() | (x["share"] > a["share"]) | ((x["share"] == a["share"]) & (x["start"] < a["start"])), x).otherwise(a))
-
-    def of_text(h: Column) -> Column:
-        # A text that shares no shingle with any template can't contain one.
-        if not facts:
-            return F.expr("cast(array() as array<struct<name:string,share:double,start:bigint>>)")
-        found = F.array(*(F.when(F.arrays_overlap(h, longs(items)), best(h, name, items, m, b)) for name, items, m, b in facts))
-        every = longs(sorted({x for _, items, _, _ in facts for x in items}))
-        return F.when(F.arrays_overlap(h, every), F.filter(found, lambda x: x.isNotNull())).otherwise(F.expr("cast(array() as array<struct<name:string,share:double,start:bigint>>)"))
-
-    matches = _let(_shingles(_words(F.coalesce(F.col(text_col), F.lit(""))), shingle), of_text)
-    out = docs.select(F.col(id_col).alias("doc_id"), matches.alias("matches"))
+    store = store or Scratch(spark, "licence-scan")
+    known = template_table(spark, TEMPLATES if templates is None else templates, shingle, containment, miss)
+    known = store.keep(known, "templates")
+    table = store.keep(known.select("name", "m", "items", F.posexplode("bands").alias("band", "b")).select("name", "m", "items", "band", F.col("b.least").alias("least"), F.col("b.h").alias("h")), "bands")
+    minima = [r["h"] for r in table.select("h").distinct().collect()]  # templates times bands at most
+    span = known.agg(F.max(_width(F.col("m"), shingle))).first()[0] or 1
+
+    def hits(h: Column) -> Column:
+        if not minima:
+            return F.expr("cast(array() as array<struct<i:int,h:bigint,first:int,around:array<bigint>>>)")
+        at = F.filter(F.sequence(F.lit(0), F.size(h) - 1), lambda i: F.get(h, i).isin(minima))
+        first = lambda i: F.greatest(i - int(span) + 1, F.lit(0))
+        found = F.transform(at, lambda i: F.struct(i.alias("i"), F.get(h, i).alias("h"), first(i).alias("first"), F.slice(h, first(i) + 1, F.lit(2 * int(span))).alias("around")))
+        return F.when(F.size(h) > 0, found).otherwise(F.expr("cast(array() as array<struct<i:int,h:bigint,first:int,around:array<bigint>>>)"))
+
+    text = F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit(""))
+    scanned = docs.select(F.col(f"`{id_col}`").alias("doc_id"), F.xxhash64(text).alias("print"), _let(_shingles(_words(text), shingle), hits).alias("hits"))
+    scanned = store.keep(scanned, "scanned")
+    near = scanned.filter(F.size("hits") > 0).select("print", F.explode("hits").alias("x")).select("print", "x.*").join(table, "h")
+
+    # The windows of the template that hold the hit; starts are multiples of the stride.
+    width, stride = _width(F.col("m"), shingle), F.greatest(F.lit(1), F.floor(F.col("m") / 4))
+    lowest = F.greatest(F.lit(0), F.ceil((F.col("i") - width + 1) / stride))
+    starts = F.transform(F.sequence(lowest.cast("int"), F.floor(F.col("i") / stride).cast("int")), lambda k: (k * stride).cast("int"))
+    windows = near.select("print", "name", "items", "band", "least", F.explode(starts).alias("start"), "first", "around", width.cast("int").alias("width"))
+    windows = windows.withColumn("window", F.slice("around", F.col("start") - F.col("first") + 1, F.col("width")))
+    agree = F.array_min(F.transform("window", lambda x: F.xxhash64(x, F.col("band")))) == F.col("least")
+    share = F.size(F.array_intersect("window", "items")) / F.size("items")
+    found = windows.filter(agree).select("print", "name", share.alias("share"), F.col("start").cast("bigint").alias("start")).filter(F.col("share") >= containment)
+    best = found.groupBy("print", "name").agg(F.max(F.struct(F.col("share"), (-F.col("start")).alias("back"))).alias("b"))
+    best = best.groupBy("print").agg(F.sort_array(F.collect_list(F.struct("name", F.col("b.share").alias("share"), (-F.col("b.back")).alias("start")))).alias("matches"))
+    best = store.keep(best, "matches")
+    none = F.expr(f"cast(array() as {_MATCHES})")
+    told = scanned.filter(F.size("hits") > 0).select("doc_id", "print").join(best, "print", "left").select("doc_id", F.coalesce("matches", none).alias("matches"))
+    out = scanned.filter(F.size("hits") == 0).select("doc_id", none.alias("matches")).unionByName(told)
     return out.select("doc_id", F.size("matches").cast("bigint").alias("n_licenses"), "matches")
 
 
