@@ -5,11 +5,12 @@ urls that it fits have a key that starts so, for one of their host suffixes, whi
 of the byte order. Rules of one host nest or are disjoint. Sorted, their interval ends are swept with a
 stack, which tells for each stretch between two ends the innermost rule. A second sweep, over urls and
 ends together in key order, gives each url the stretch that it stands in. Hosts with very many urls are
-swept in `salts` parts, each with a copy of the host's rules. Among the suffixes of a host the longest
+swept in up to `salts` parts, each with a copy of the host's rules. Among the suffixes of a host the longest
 rule (host and path) wins, then the longest host.
 
 Null url or one without "://": host and path are empty, no rule. Repeated rows come back as often as
-they came. Two rules with the same host and path: block wins. An empty rule table: every url gets `default`.
+they came. Two rules with the same host and path: block wins. Rules with a null are passed over; no rules: every url gets `default`.
+An empty table of pages gives no rows. Extra columns are ignored, whatever their names. Long urls are compared whole.
 """
 
 from __future__ import annotations
@@ -47,41 +48,38 @@ def _reversed_labels(host: Column) -> Column:
 
 def _stretches(rules: DataFrame) -> DataFrame:
     """(area, key, top): from this key on, up to the next one of the area, `top` is the innermost rule."""
-    rules = rules.groupBy("host", "path").agg(F.max("verdict").alias("verdict"))
+    rules = rules.filter("host is not null and path is not null and verdict is not null").groupBy("host", "path").agg(F.max("verdict").alias("verdict"))
     area = F.concat_ws(".", _reversed_labels(F.col("host")))
     key = F.concat(area, "path").cast("binary")
     rule = F.struct(F.concat("host", "path").alias("rule"), "verdict", F.length("host").alias("host_length"))
-    ends = F.array(F.struct(key.alias("key"), F.lit(True).alias("opens"), rule.alias("rule")), F.struct(F.concat(key, F.unhex(F.lit("FF"))).alias("key"), F.lit(False).alias("opens"), rule.alias("rule")))
-    sorted_ends = rules.select(area.alias("area"), F.explode(ends).alias("end")).groupBy("area").agg(F.sort_array(F.collect_list("end")).alias("ends"))
-    rule_type = "struct<rule:string,verdict:string,host_length:int>"
-    start = F.struct(F.expr(f"cast(array() as array<{rule_type}>)").alias("stack"), F.expr(f"cast(array() as array<struct<key:binary,top:{rule_type}>>)").alias("out"))
-
-    def step(state: Column, end: Column) -> Column:
-        def with_stack(stack: Column) -> Column:
-            return F.struct(stack.alias("stack"), F.concat(state["out"], F.array(F.struct(end["key"].alias("key"), F.try_element_at(stack, F.lit(-1)).alias("top")))).alias("out"))
-
-        return F.when(end["opens"], with_stack(F.concat(state["stack"], F.array(end["rule"])))).otherwise(with_stack(F.slice(state["stack"], 1, F.size(state["stack"]) - 1)))
-
-    swept = sorted_ends.select("area", F.aggregate("ends", start, step)["out"].alias("out"))
-    return swept.select("area", F.explode("out").alias("o")).select("area", "o.key", "o.top")
-
-
-def judge(pages: DataFrame, rules: DataFrame, *, id_col: str = "page_id", url_col: str = "url", default: str = "allow", salts: int | None = None) -> DataFrame:
-    """page id, host, path, rule and verdict of every row; rules: (verdict, host, path)."""
+    ends = F.array(F.struct(key.alias("key"), F.lit(1).alias("opens"), rule.alias("rule")), F.struct(F.concat(key, F.unhex(F.lit("FF"))).alias("key"), F.lit(-1).alias("opens"), rule.alias("rule")))
+    ends = rules.select(area.alias("area"), F.explode(ends).alias("end")).select("area", "end.*")
+    # The stack of active rules: its height runs along the sorted ends, and its top is the last rule that was opened at this height.
+    sweep = Window.partitionBy("area").orderBy("key").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    ends = ends.withColumn("height", F.sum("opens").over(sweep))
+    level = Window.partitionBy("area", "height").orderBy("key").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    top = F.last(F.when(F.col("opens") == 1, F.col("rule")), ignorenulls=True).over(level)
+    return ends.select("area", "key", top.alias("top"))
+
+
+def judge(pages: DataFrame, rules: DataFrame, *, id_col: str = "page_id", url_col: str = "url", default: str = "allow", salts: int | None = None, per_part: int = 2_000) -> DataFrame:
+    """page id, host, path, rule and verdict of every row; rules: (verdict, host, path). per_part: urls of a host that are swept together, at least."""
     salts = salts or 4 * parallelism(pages.sparkSession)
     host, path = url_parts(F.col("_url"))
     once = pages.select(F.col(id_col).alias("_id"), F.col(url_col).alias("_url")).groupBy("_id", "_url").agg(F.count("*").alias("_n"))
     once = once.select("_id", "_url", "_n", host.alias("host"), path.alias("path"))
-    areas = rules.select(F.concat_ws(".", _reversed_labels(F.col("host"))).alias("area")).distinct()
+    areas = rules.filter("host is not null and path is not null and verdict is not null").select(F.concat_ws(".", _reversed_labels(F.col("host"))).alias("area")).distinct()
     deepest = rules.agg(F.max(F.size(F.split("host", "\\.")))).first()[0] or 0
 
     labels = _reversed_labels(F.col("host"))
     suffixes = F.transform(F.sequence(F.lit(1), F.least(F.size(labels), F.lit(max(deepest, 1)))), lambda k: F.concat_ws(".", F.slice(labels, F.lit(1), k)))
     keyed = once.select("*", F.explode(suffixes).alias("area")).join(areas, "area", "left_semi")
-    keyed = keyed.withColumn("salt", F.pmod(F.xxhash64("_id", "_url"), F.lit(salts)).cast("int"))
+    # An area's rules go to as many parts as its urls fill; counts are a row for each area.
+    sizes = keyed.groupBy("area").agg(F.least(F.lit(salts), F.ceil(F.count("*") / per_part)).cast("int").alias("parts"))
+    keyed = keyed.join(sizes, "area").withColumn("salt", F.pmod(F.xxhash64("_id", "_url"), "parts").cast("int")).drop("parts")
     urls = keyed.select("area", "salt", F.concat("area", "path").cast("binary").alias("key"), F.lit(1).alias("kind"), F.lit(None).cast("struct<top:struct<rule:string,verdict:string,host_length:int>>").alias("event"), "_id", "_url", "_n", "host", "path")
     nothing = [F.lit(None).cast(t).alias(c) for c, t in urls.select("_id", "_url", "_n", "host", "path").dtypes]
-    events = _stretches(rules).select("area", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("salt"), "key", F.lit(0).alias("kind"), F.struct("top").alias("event"), *nothing)
+    events = _stretches(rules).join(sizes, "area").select("area", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("salt"), "key", F.lit(0).alias("kind"), F.struct("top").alias("event"), *nothing)
     order = Window.partitionBy("area", "salt").orderBy("key", "kind").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     swept = urls.unionByName(events).withColumn("at", F.last("event", ignorenulls=True).over(order)).filter("kind = 1")
     fits = swept.select("_id", "_url", "_n", "host", "path", F.col("at.top").alias("top"))
