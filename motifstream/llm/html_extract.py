@@ -1,14 +1,15 @@
 """Main text of web pages by composite text density.
 
-A page is parsed leniently into a tree. Menus, headers and footers of the page, sidebars, notices, adverts,
-forms, scripts, styles and reader comments are taken off by their tags, roles and names. Every node gets its text
+A page is parsed leniently into a tree, in time linear in its length. Menus, headers and footers of the page, sidebars, notices, adverts,
+forms, scripts, styles and reader comments are taken off by their tags and roles. Class and id names only advise: a node that they call
+furniture stays if it holds most of the page's text and no article lies elsewhere, and words like has-sidebar or no-comments say nothing about their own node. Every node gets its text
 length, its tags, and those inside links; the density is characters per tag, lowered by a logarithm
 whose base and argument grow with the links' part. The node whose children have the largest sum of densities
 is the centre. The least density on the path from the body to the centre is the threshold: other nodes off that path
-whose density reaches it give their own largest-sum node, unless the centre lies in an article
-or main element, which then is the whole main text.
+whose density reaches it give their own largest-sum node. A selected node that lies in an article or main element
+brings the whole of it along.
 
-Null or empty html: empty text. Unclosed and misnested tags are repaired as browsers do, as far as text
+Null or empty html: empty text. An empty table gives no rows; extra columns are ignored. Unclosed and misnested tags are repaired as browsers do, as far as text
 is concerned. Repeated rows are extracted one by one; long pages whole.
 """
 
@@ -22,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import read_table
+from .common import read_table, tidy
 
 #: Element names; fixed values of the HTML standard.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -39,32 +40,41 @@ NAMES = re.compile(
     r"nav|navbar|navigation|menu|menus|breadcrumb|breadcrumbs|pagination|pager|sidebar|side|aside|widget|widgets|footer|masthead|topbar|toolbar|share|sharing|social|related|recommended|comment|comments|commentlist|respond|disqus|discussion|replies|login|skip)(?:$|[\s_\d-])",
     re.I,
 )
+#: Class words that tell of a thing elsewhere, and those of reader comments; fixed values.
+ABOUT = re.compile(r"(?:has|no|not|with|without|is|hide|hides|show|shows)[-_]", re.I)
+COMMENTS = re.compile(r"(?:^|[_-])(?:comment|comments|commentlist|respond|disqus|discussion|replies)(?:$|[_\d-])", re.I)
 _TOKEN = re.compile(r"<!--(?:>|->|.*?(?:--!?>|\Z))|<[!?][^>]*(?:>|\Z)|</([a-zA-Z][^\s/>]*)[^>]*(?:>|\Z)|<([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*+)(?:>|\Z)|</[^a-zA-Z>][^>]*(?:>|\Z)|</>", re.S)
 _ATTRIBUTE = re.compile(r"([^\s=/\"'>]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+)))?")
 
 
 class Node:
-    __slots__ = ("name", "parent", "children", "off", "chars", "tags", "link_chars", "link_tags", "density", "sum")
+    __slots__ = ("name", "parent", "children", "off", "named", "whole", "chars", "tags", "link_chars", "link_tags", "density", "sum")
 
-    def __init__(self, name: str, parent: Node | None, off: bool):
-        self.name, self.parent, self.off, self.children = name, parent, off, []
+    def __init__(self, name: str, parent: Node | None, off: bool, named: str = ""):
+        self.name, self.parent, self.off, self.named, self.children = name, parent, off, named, []
+        #: The outermost article or main around the node, itself included.
+        self.whole = parent.whole if parent and parent.whole else self if name in ("article", "main") else None
         self.chars = self.tags = self.link_chars = self.link_tags = 0
         self.density = self.sum = 0.0
 
 
-def _is_furniture(name: str, attributes: str, inside_article: bool) -> bool:
-    if name in FURNITURE:
-        return True
-    if name == "footer" or name == "header" and not inside_article:
-        return True
+def _advice(name: str, attributes: str, inside_article: bool) -> tuple[bool, str]:
+    """Whether tag or role say that it is furniture, and what class or id say: nothing, "furniture" or "comments"."""
+    if name in FURNITURE or name == "footer" or name == "header" and not inside_article:
+        return True, ""
+    named = ""
     if attributes and name not in ("html", "body", "article", "main"):
         low = attributes.lower()
         if "class" in low or "id" in low or "role" in low or "hidden" in low:
             for key, a, b, c in _ATTRIBUTE.findall(attributes):
                 key, value = key.lower(), a or b or c
-                if key in ("class", "id") and NAMES.search(value) or key == "role" and value.lower() in ROLES or key == "hidden" or key == "aria-hidden" and value.lower() == "true":
-                    return True
-    return False
+                if key == "role" and value.lower() in ROLES or key == "hidden" or key == "aria-hidden" and value.lower() == "true":
+                    return True, ""
+                if key in ("class", "id"):
+                    for token in value.split():
+                        if not ABOUT.match(token) and NAMES.search(token):
+                            named = "comments" if COMMENTS.search(token) else named or "furniture"
+    return False, named
 
 
 def parse(page: str) -> Node:
@@ -73,19 +83,28 @@ def parse(page: str) -> Node:
     stack, at, size = [root], 0, len(page)
     articles = 0
 
+    #: Places of the open elements in the stack, by name.
+    places: dict[str, list[int]] = {}
+
+    def push(node: Node) -> None:
+        nonlocal articles
+        places.setdefault(node.name, []).append(len(stack))
+        stack.append(node)
+        articles += node.name in ("article", "main")
+
     def pop_to(depth: int) -> None:
         nonlocal articles
         for n in stack[depth:]:
+            places[n.name].pop()
             articles -= n.name in ("article", "main")
         del stack[depth:]
 
+    def innermost(names) -> int:
+        return max((places[n][-1] for n in names if places.get(n)), default=0)
+
     def find(names, stop) -> int:
-        for k in range(len(stack) - 1, 0, -1):
-            if stack[k].name in names:
-                return k
-            if stack[k].name in stop:
-                return 0
-        return 0
+        k = innermost(names)
+        return k if k and k >= innermost(stop) else 0
 
     while at < size:
         lt = page.find("<", at)
@@ -121,24 +140,46 @@ def parse(page: str) -> Node:
                 pop_to(k)
         if name[0] == "h" and name[1:].isdigit() and stack[-1].name[0] == "h" and stack[-1].name[1:].isdigit():
             pop_to(len(stack) - 1)
-        if name in ("html", "body") and any(n.name == name for n in stack):
+        if name in ("html", "body") and places.get(name):
             continue
         if name == "body":
             pop_to(2 if len(stack) > 1 and stack[1].name == "html" else 1)
         elif stack[-1].name == "head" and name not in ("meta", "title", "link", "style", "script", "base", "noscript", "template"):
             pop_to(len(stack) - 1)
-        node = Node(name, stack[-1], stack[-1].off or _is_furniture(name, attributes, articles > 0))
+        off, named = _advice(name, attributes, articles > 0)
+        node = Node(name, stack[-1], stack[-1].off or off, named)
         stack[-1].children.append(node)
         if name in RAW:
             close = re.compile(rf"</{name}(?=[\s/>])[^>]*>", re.I).search(page, at)
             node.off = True
             at = close.end() if close else size
         elif name not in VOID and not attributes.rstrip().endswith("/") or name in BLOCK and name not in VOID:
-            stack.append(node)
-            articles += name in ("article", "main")
+            push(node)
     return root
 
 
+def _settle_names(root: Node) -> None:
+    """Takes named furniture off, unless the text contradicts the name: no text of an article or main element lies elsewhere, and the node holds
+    200 characters and seven tenths of all text at least (nine tenths, if it is called comments)."""
+    order, todo, size, articles = [], [root], {}, {}
+    while todo:
+        n = todo.pop()
+        order.append(n)
+        todo += [c for c in n.children if not isinstance(c, str) and not c.off]
+    for n in reversed(order):
+        inner = [c for c in n.children if not isinstance(c, str) and not c.off]
+        size[id(n)] = sum(len(c.strip()) for c in n.children if isinstance(c, str)) + sum(size[id(c)] for c in inner)
+        articles[id(n)] = size[id(n)] if n.name in ("article", "main") else sum(articles[id(c)] for c in inner)
+    todo = [root]
+    while todo:
+        n = todo.pop()
+        least = max(200, (0.9 if n.named == "comments" else 0.7) * size[id(root)])
+        if n.named and (size[id(n)] < least or articles[id(n)] < articles[id(root)]):
+            n.off = True
+        else:
+            todo += [c for c in n.children if not isinstance(c, str) and not c.off]
+
+
 def _measure(root: Node) -> Node:
     """Counts and densities of all nodes that stay, children first; gives the body."""
     order, todo, body = [], [root], root
@@ -186,16 +227,6 @@ def _largest(top: Node) -> Node:
     return best
 
 
-def _whole(n: Node) -> Node:
-    """The outermost article or main around a selected node, else the node: low-density paragraphs there stay."""
-    out, up = n, n
-    while up is not None:
-        if up.name in ("article", "main"):
-            out = up
-        up = up.parent
-    return out
-
-
 def _content(body: Node) -> list[Node]:
     centre = _largest(body)
     path, n = [], centre
@@ -204,14 +235,15 @@ def _content(body: Node) -> list[Node]:
         n = n.parent
     path = path[: path.index(body) + 1] if body in path else path
     least = min(n.density for n in path)
-    on_path, marked, todo = set(map(id, path)), {id(_whole(centre))}, [body]
+    on_path, marked, todo = set(map(id, path)), {id(centre.whole or centre)}, [body]
     while todo:
         n = todo.pop()
         for c in n.children:
             if isinstance(c, str) or c.off or id(c) == id(centre):
                 continue
             if id(c) not in on_path and c.density >= least and c.name in BLOCK:
-                marked.add(id(_whole(_largest(c))))
+                found = _largest(c)
+                marked.add(id(found.whole or found))
             else:
                 todo.append(c)
     out, todo = [], [body]
@@ -255,7 +287,9 @@ def main_text(page: str | None) -> str:
     """The article of a page, blocks joined by an empty line."""
     if not page:
         return ""
-    body = _measure(parse(page))
+    root = parse(page)
+    _settle_names(root)
+    body = _measure(root)
     if not body.chars:
         return ""
     return "\n\n".join(x for n in _content(body) for x in _blocks(n))
@@ -270,7 +304,7 @@ def _extracted(batches):
 def extract(pages: DataFrame, *, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
     kinds = dict(pages.dtypes)
     rows = pages.select(F.col(id_col).alias("page_id"), F.col(url_col).alias("url"), F.col(html_col).cast("string").alias("html"))
-    return rows.mapInArrow(_extracted, f"page_id {kinds[id_col]}, url {kinds[url_col]}, text string, n_chars bigint")
+    return rows.mapInArrow(tidy(_extracted), f"page_id {kinds[id_col]}, url {kinds[url_col]}, text string, n_chars bigint")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
