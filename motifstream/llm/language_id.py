@@ -8,26 +8,28 @@ For a text, each language's bits are counted, what its filter's false positives
 add is taken off, and the largest count decides.
 
 Null text, or text without a letter: `und`, score 0. Ties: the language that sorts first. No hits at
-all: the language with most training texts, score 0. Without any labelled text everything is `und`.
+all: the language with most training texts, score 0. Without any labelled text everything is `und`. An empty table gives no rows.
 Repeated rows and long texts need nothing special; language, source and id are not used for a prediction.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import crc_bucket, mixed, read_table, signed
+from .common import crc_bucket, mixed, read_table, signed, tidy
 
 SIZES = (3, 4)
 _MULTIPLY = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93)
 _PROBES = (0xFF51AFD7ED558CCD, 0xC4CEB9FE1A85EC53, 0x94D049BB133111EB)
 
 
+@lru_cache(maxsize=1)
 def _letter_table() -> np.ndarray:
     """For each code point its lower-case letter, or a blank."""
     out = np.full(0x110000, 32, np.uint32)
@@ -95,7 +97,8 @@ def _counted():
 class Model:
     languages: list[str]
     fallback: str
-    masks: np.ndarray
+    #: One table of slot masks for each 63 languages.
+    masks: list[np.ndarray]
     false_positive: np.ndarray
     log_slots: int
 
@@ -114,54 +117,60 @@ def train(labelled: DataFrame, *, text_col: str = "text", lang_col: str = "lang"
     rows = labelled.select(F.col(text_col).alias("text"), F.col(lang_col).alias("lang"), F.col(id_col).alias("id")).filter("text is not null and lang is not null")
     per_lang = {r["lang"]: r["count"] for r in rows.groupBy("lang").count().collect()}
     languages = sorted(per_lang)
-    if len(languages) > 63:
-        raise ValueError("at most 63 languages fit a mask")
     if not languages:
-        return Model([], "und", np.zeros(2, np.uint64), np.zeros(0), 1)
+        return Model([], "und", [], np.zeros(0), 1)
     rate = min(1.0, sample / sum(per_lang.values()))
     chosen = rows.filter((F.xxhash64(F.lit("train"), "id").bitwiseAND(F.lit((1 << 30) - 1))) < int(rate * (1 << 30)) + 1)
-    grams = chosen.select("text", "lang").mapInArrow(_counted(), "lang string, size bigint, gram bigint, n bigint").groupBy("lang", "size", "gram").agg(F.sum("n").alias("n"))
+    grams = chosen.select("text", "lang").mapInArrow(tidy(_counted()), "lang string, size bigint, gram bigint, n bigint").groupBy("lang", "size", "gram").agg(F.sum("n").alias("n"))
     totals = grams.groupBy("lang", "size").agg(F.sum("n").alias("total"))
     shares = grams.join(F.broadcast(totals), ["lang", "size"]).select("lang", "gram", (F.col("n") / F.col("total")).alias("share")).filter(F.col("share") >= least_share).toArrow().to_pandas()
     top = shares.groupby("gram")["share"].transform("max")
     shares = shares[shares["share"] >= least_ratio * top]
     log_slots = max(12, int(np.ceil(np.log2(max(1, shares["gram"].nunique()) * 16))))
-    masks = np.zeros(1 << log_slots, np.uint64)
-    for lang, part in shares.groupby("lang"):
-        values = part["gram"].to_numpy().view(np.uint64)
-        for slot in _slots(values, log_slots):
-            masks[slot] |= np.uint64(1 << languages.index(lang))
-    fill = np.array([np.count_nonzero(masks >> np.uint64(i) & np.uint64(1)) / len(masks) for i in range(len(languages))])
-    if len(languages) <= 8:
-        masks = masks.astype(np.uint8)
-    return Model(languages, max(languages, key=lambda x: per_lang[x]), masks, fill ** len(_PROBES), log_slots)
+    masks, fill = [], []
+    for at in range(0, len(languages), 63):
+        some = languages[at : at + 63]
+        plane = np.zeros(1 << log_slots, np.uint64)
+        for bit, lang in enumerate(some):
+            values = shares.loc[shares["lang"] == lang, "gram"].to_numpy().view(np.uint64)
+            for slot in _slots(values, log_slots):
+                plane[slot] |= np.uint64(1 << bit)
+        fill += [np.count_nonzero(plane >> np.uint64(bit) & np.uint64(1)) / len(plane) for bit in range(len(some))]
+        masks.append(plane.astype(np.uint8) if len(some) <= 8 else plane)
+    return Model(languages, max(languages, key=lambda x: per_lang[x]), masks, np.array(fill) ** len(_PROBES), log_slots)
 
 
-def _predicted(model: Model, text_at: int):
-    """Adds the prediction to every row."""
+PREDICTED = ("lang_pred", "score", "known_share")
+
+
+def _predicted(model: Model):
+    """The prediction for every row (row, text)."""
 
     def run(batches):
         table = _letter_table()
-        kind = model.masks.dtype.type
         for batch in batches:
-            for i, texts in _batches_of([x or "" for x in batch.column(text_at).to_pylist()]):
+            for i, texts in _batches_of([x or "" for x in batch.column(1).to_pylist()]):
                 points, starts = _letters(texts, table)
                 hits = np.zeros((len(model.languages), len(texts)))
                 seen = np.zeros(len(texts))
                 for n in SIZES:
                     grams, inner = _grams(points, n)
-                    mask = np.zeros(len(points), kind)
-                    found = np.where(inner, kind(~kind(0)), kind(0))
-                    for slot in _slots(grams, model.log_slots):
-                        found &= model.masks[slot]
-                    mask[: len(found)] = found
+                    slots = list(_slots(grams, model.log_slots))
                     known = np.zeros(len(points), np.uint8)
                     known[: len(inner)] = inner
                     total = np.add.reduceat(known, starts, dtype=np.int64)
                     seen += total
-                    for x in range(len(model.languages)):
-                        got = np.add.reduceat((mask >> kind(x)) & kind(1), starts, dtype=np.int64)
-                        hits[x] += np.maximum(0, (got - total * model.false_positive[x]) / (1 - model.false_positive[x]))
+                    for plane, masks in enumerate(model.masks):
+                        kind = masks.dtype.type
+                        found = np.where(inner, kind(~kind(0)), kind(0))
+                        for slot in slots:
+                            found &= masks[slot]
+                        mask = np.zeros(len(points), kind)
+                        mask[: len(found)] = found
+                        for bit in range(min(63, len(model.languages) - 63 * plane)):
+                            x = 63 * plane + bit
+                            got = np.add.reduceat((mask >> kind(bit)) & kind(1), starts, dtype=np.int64)
+                            hits[x] += np.maximum(0, (got - total * model.false_positive[x]) / (1 - model.false_positive[x]))
                 letters = np.add.reduceat(points != 32, starts, dtype=np.int64) > 0
                 if len(model.languages):
                     best = np.argmax(hits, axis=0)
@@ -174,15 +183,22 @@ def _predicted(model: Model, text_at: int):
                 else:
                     names, score, share = ["und"] * len(texts), np.zeros(len(texts)), np.zeros(len(texts))
                 part = batch.slice(i, len(texts))
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(names, pa.string()), pa.array(score), pa.array(share)], [*batch.schema.names, "lang_pred", "score", "known_share"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(names, pa.string()), pa.array(score), pa.array(share)], ["row", *PREDICTED])
 
     return run
 
 
+def predicted_rows(docs: DataFrame, model: Model, *, text_col: str = "text") -> DataFrame:
+    """row (all columns of docs), lang_pred, score (the winner's part of the two largest counts) and known_share (n-grams that the winner contains)."""
+    rows = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.col(f"`{text_col}`").cast("string").alias("text"))
+    schema = rows.select("row", F.lit("").alias("lang_pred"), F.lit(0.0).alias("score"), F.lit(0.0).alias("known_share")).schema
+    return rows.mapInArrow(tidy(_predicted(model)), schema)
+
+
 def predict(docs: DataFrame, model: Model, *, text_col: str = "text") -> DataFrame:
-    """docs with lang_pred, score (the winner's part of the two largest counts) and known_share (n-grams that the winner contains)."""
-    schema = docs.withColumns({"lang_pred": F.lit(""), "score": F.lit(0.0), "known_share": F.lit(0.0)}).schema
-    return docs.mapInArrow(_predicted(model, docs.columns.index(text_col)), schema)
+    """docs with lang_pred, score and known_share; a column of docs with one of these names comes back as <name>_given."""
+    out = predicted_rows(docs, model, text_col=text_col)
+    return out.select(*(F.col(f"row.`{c}`").alias(f"{c}_given" if c in PREDICTED else c) for c in docs.columns), *PREDICTED)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
