@@ -16,7 +16,8 @@ n characters leaks if some part of the text is within `ratio` * n edits of it.
 3. Candidates are verified by the exact edit distance to the best part of the stretch (bit-parallel).
 
 Items come to the workers in blocks of at most `block` items. Null or empty text: no leak. Items with fewer than
-10 bytes are no evidence and are passed over. Repeated rows are judged one by one, long texts whole.
+10 bytes are no evidence and are passed over. Repeated rows are judged one by one, long texts whole. An empty table gives
+no rows; without items nothing leaks.
 """
 
 from __future__ import annotations
@@ -30,7 +31,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import byte_chunks, mixed, read_table
+from .common import byte_chunks, mixed, read_table, tidy
 
 #: Bytes an item has at least, and bytes of a run at most.
 LEAST, Q = 10, 8
@@ -342,25 +343,34 @@ def _leaks(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int,
     return run
 
 
-def find_leaks(docs: DataFrame, benchmark: DataFrame, *, text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", ratio: float = 0.1, recall: float = 0.95, bits: int = 6, block: int = 20_000) -> DataFrame:
-    """The rows of docs with a column `leaks`: an array of (item_id, distance). ratio: below 1."""
-    items = benchmark.select(F.col(item_col).cast("bigint").alias("item_id"), F.col(item_text_col).cast("string").alias("text")).filter("item_id is not null and text is not null").distinct()
+_LEAKS = "array<struct<item_id:bigint,distance:bigint>>"
+
+
+def _searched(docs: DataFrame, benchmark: DataFrame, *, text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", ratio: float = 0.1, recall: float = 0.95, bits: int = 6, block: int = 20_000) -> DataFrame:
+    """row (all columns of docs), text, leaks."""
+    items = benchmark.select(F.col(f"`{item_col}`").cast("string").try_cast("bigint").alias("item_id"), F.col(f"`{item_text_col}`").cast("string").alias("text")).filter("text is not null").distinct()
     blocks = max(1, -(-items.count() // block))
-    out = docs.withColumn("leaks", F.expr("cast(array() as array<struct<item_id:bigint,distance:bigint>>)"))
-    at = out.columns.index(text_col)
+    out = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.col(f"`{text_col}`").cast("string").alias("text"), F.expr(f"cast(array() as {_LEAKS})").alias("leaks"))
     for b in range(blocks):
         part = []
         for r in items.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == b).collect():
             raw = np.frombuffer(pc.utf8_lower(r["text"]).as_py().encode(), np.uint8)
             body = _plain(raw, np.array([0, len(raw)]))[0].tobytes().strip(b" ")
             if len(body) >= LEAST:
-                part.append((r["item_id"], body))
-        out = out.mapInArrow(_leaks(part, ratio, tables_for(recall, ratio, bits), bits, at), out.schema)
+                part.append((-1 if r["item_id"] is None else r["item_id"], body))
+        out = out.mapInArrow(tidy(_leaks(part, ratio, tables_for(recall, ratio, bits), bits, 1)), out.schema)
     return out
 
 
+def find_leaks(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
+    """The rows of docs with a column `leaks`: an array of (item_id, distance), -1 for items whose id is no number. A column of docs of this name comes back as leaks_given. ratio: below 1."""
+    out = _searched(docs, benchmark, **options)
+    return out.select(*(F.col(f"row.`{c}`").alias("leaks_given" if c == "leaks" else c) for c in docs.columns), "leaks")
+
+
 def drop_leaking(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    return find_leaks(docs, benchmark, **options).filter(F.size("leaks") == 0).drop("leaks")
+    """The rows of docs without a leak, with their columns."""
+    return _searched(docs, benchmark, **options).filter(F.size("leaks") == 0).select("row.*")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
