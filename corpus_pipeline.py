@@ -19,8 +19,8 @@ def keep_known_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
     model = language_id.train(docs.filter(crc_bucket("doc_id", 4) != 2))
     if not model.languages:
         return docs
-    named = language_id.predict(docs, model)
-    return named.filter(f"lang_pred <> 'und' and known_share >= {LEAST_KNOWN}").select(*docs.columns)
+    named = language_id.predicted_rows(docs, model)
+    return named.filter(f"lang_pred <> 'und' and known_share >= {LEAST_KNOWN}").select("row.*")
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
