@@ -15,10 +15,9 @@ Repeated rows are packed one by one. An empty table gives no rows.
 from __future__ import annotations
 
 import bisect
-import sys
-import types
 import zlib
 from collections import defaultdict
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -26,18 +25,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import Scratch, byte_chunks, quiet_environment, read_table, word_hashes, word_spans
+from .common import Scratch, byte_chunks, parallelism, quiet_environment, read_table, tidy, word_hashes, word_spans
 
 END_ID = 1
+#: Bytes of text encoded at a time.
+_CHUNK = 1 << 20
 
 # ------------------------------------------------------------------ tokens
 
 
-def _worker() -> types.SimpleNamespace:
-    """What a Python worker keeps between tasks."""
-    return sys.modules.setdefault("_motifstream_worker", types.SimpleNamespace(tokens={}))  # type: ignore[arg-type]
-
-
 class WordEncoder:
     """Ids of texts by a bounded table of words; for tokenizers that drop white space and never join words.
 
@@ -56,7 +52,7 @@ class WordEncoder:
         self.clear()
 
     def clear(self) -> None:
-        self.names, self.starts, self.lengths = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.names, self.starts, self.lengths = np.zeros(0, np.uint64), np.zeros(0, np.int32), np.zeros(0, np.int32)
         self.pool: list[np.ndarray] = []
         self.filled = 0
 
@@ -73,7 +69,7 @@ class WordEncoder:
         return ids[~cuts], np.diff(np.concatenate([[-1], np.flatnonzero(cuts), [len(ids)]])) - 1
 
     def _learn(self, names: np.ndarray, words: list[str]) -> None:
-        starts, lengths = np.zeros(len(words), np.int64), np.zeros(len(words), np.int64)
+        starts, lengths = np.zeros(len(words), np.int32), np.zeros(len(words), np.int32)
         for i in range(0, len(words), 2048):
             ids, counts = self._tokenized(words[i : i + 2048])
             starts[i : i + len(counts)] = self.filled + np.cumsum(counts) - counts
@@ -111,13 +107,18 @@ class WordEncoder:
         return self.pool[0][source], total[last] - total[last - counts]
 
 
+@lru_cache(maxsize=1)
+def _encoder(path: str) -> WordEncoder:
+    """One for a Python worker; its table of words is bounded."""
+    return WordEncoder(path)
+
+
 def _pieces(path: str, capacity: int):
     def run(batches):
-        kept = _worker().tokens
-        coder = kept.get(path) or kept.setdefault(path, WordEncoder(path))
+        coder = _encoder(path)
         end = np.array([END_ID], "<u4").tobytes()
         for batch in batches:
-            for i, j, data, offsets in byte_chunks(batch.column(1), 1 << 23):
+            for i, j, data, offsets in byte_chunks(batch.column(1), _CHUNK):
                 ids, counts = coder.encode(data, offsets)
                 raw, at = ids.tobytes(), 0
                 owner, place, sizes, sums = [], [], [], []
@@ -314,20 +315,18 @@ def pack(docs: DataFrame, tokenizer_path: str, *, id_col: str = "doc_id", text_c
     kind = dict(docs.dtypes)[id_col]
     schema = f"doc_id {kind}, piece int, start bigint, length bigint, ids_crc32 bigint"
     texts = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    pieces = store.keep(texts.mapInArrow(_pieces(tokenizer_path, capacity), schema), "pieces")
+    pieces = store.keep(texts.mapInArrow(tidy(_pieces(tokenizer_path, capacity)), schema), "pieces")
     histogram = {int(r["length"]): int(r["count"]) for r in pieces.groupBy("length").count().collect()}  # at most `capacity` rows
     table = plan(histogram, capacity, large, groups)
-    # Ranks within a length: counts of salted parts, then numbers within a part.
-    parts = {s: -(-n // part) for s, n in histogram.items() if n > part}
-    salts = F.lit(1)
-    for s, n in parts.items():
-        salts = F.when(F.col("length") == s, n).otherwise(salts)
-    salted = pieces.withColumn("salt", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), salts.cast("bigint")))
+    # Ranks within a length: counts of salted parts, then numbers within a part. A part has about as many rows as a task's share.
+    part = max(1_000, min(part, sum(histogram.values()) // (4 * parallelism(spark)) + 1))
+    parts = F.broadcast(spark.createDataFrame([(s, -(-n // part)) for s, n in histogram.items()], "length bigint, parts bigint"))
+    salted = pieces.join(parts, "length").withColumn("salt", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), "parts")).drop("parts")
     before = salted.groupBy("length", "salt").count().withColumn("before", F.sum("count").over(Window.partitionBy("length").orderBy("salt")) - F.col("count")).select("length", "salt", "before")
     before = store.keep(before, "before")
     numbered = salted.withColumn("n", F.row_number().over(Window.partitionBy("length", "salt").orderBy("doc_id", "piece", "ids_crc32")) - 1)
     ranked = numbered.join(before, ["length", "salt"]).withColumn("rank", F.col("before") + F.col("n"))
-    return ranked.select("doc_id", "piece", "start", "length", "ids_crc32", "rank").mapInArrow(_placed(table), f"{schema}, sequence_id bigint, offset bigint")
+    return ranked.select("doc_id", "piece", "start", "length", "ids_crc32", "rank").mapInArrow(tidy(_placed(table)), f"{schema}, sequence_id bigint, offset bigint")
 
 
 def default_tokenizer() -> str:
