@@ -121,8 +121,8 @@ register("l2_budgeted_user_key", on("user_key", lambda e: brief(moments.four_cyc
 _SKETCH = {"draws": 8, "rows": 5, "buckets": 256, "reps": REPS}
 for g in ("user_key", "cosupplier"):
     register(f"l2_sketched_{g}", on(g, lambda e: brief(moments.four_cycles_l2_sketched(e, **_SKETCH))), twins.l2_sketched(g, **_SKETCH))
-_PAIRS = pair_rate(0.9, 44_138_394.0, 2_100)
-register("moments_budgeted_supp_part", on("supp_part", lambda e: brief(moments.four_cycles_moments(e, eps=0.9, reps=REPS, groups=3, rate=_PAIRS))), twins.moments("supp_part", eps=0.9, reps=REPS, groups=3, rate=_PAIRS))
+_PAIRS = pair_rate(0.9, 415_687.0, 3_500)
+register("moments_budgeted_cust_part", on("cust_part", lambda e: brief(moments.four_cycles_moments(e, eps=0.9, reps=REPS, groups=3, rate=_PAIRS))), twins.moments("cust_part", eps=0.9, reps=REPS, groups=3, rate=_PAIRS))
 for g, draws in {"cosupplier": 3_000, "supp_part": 40_000, "user_key": 6_000}.items():
     o = {"eps": 0.1, "reps": REPS, "draws": draws, "groups": 3}
     register(f"moments_drawn_{g}", on(g, lambda e, o=o: brief(moments.four_cycles_drawn(e, **o))), twins.drawn(g, **o))
