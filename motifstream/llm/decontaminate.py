@@ -294,7 +294,7 @@ def _classes(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: in
 
 
 def _leaks(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int, text_at: int):
-    """Adds (item_id, distance) pairs to the last column."""
+    """Adds (item_id, distance) pairs to the last column; the text is a field of the first one."""
 
     def run(batches):
         classes = _classes(items, ratio, tables, bits)
@@ -331,7 +331,7 @@ def _leaks(items: list[tuple[int, bytes]], ratio: float, tables: int, bits: int,
         for batch in batches:
             earlier = batch.column(batch.num_columns - 1).to_pylist()
             out = []
-            for i, j, data, offsets in byte_chunks(pc.utf8_lower(batch.column(text_at))):
+            for i, j, data, offsets in byte_chunks(pc.utf8_lower(batch.column(0).field(text_at).cast(pa.string()))):
                 found = [{x["item_id"]: x["distance"] for x in earlier[k]} for k in range(i, j)]
                 data, offsets = _plain(data, offsets)
                 if classes and len(data):
@@ -347,10 +347,10 @@ _LEAKS = "array<struct<item_id:bigint,distance:bigint>>"
 
 
 def _searched(docs: DataFrame, benchmark: DataFrame, *, text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", ratio: float = 0.1, recall: float = 0.95, bits: int = 6, block: int = 20_000) -> DataFrame:
-    """row (all columns of docs), text, leaks."""
+    """row (all columns of docs) and leaks."""
     items = benchmark.select(F.col(f"`{item_col}`").cast("string").try_cast("bigint").alias("item_id"), F.col(f"`{item_text_col}`").cast("string").alias("text")).filter("text is not null").distinct()
     blocks = max(1, -(-items.count() // block))
-    out = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.col(f"`{text_col}`").cast("string").alias("text"), F.expr(f"cast(array() as {_LEAKS})").alias("leaks"))
+    out = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.expr(f"cast(array() as {_LEAKS})").alias("leaks"))
     for b in range(blocks):
         part = []
         for r in items.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == b).collect():
@@ -358,7 +358,7 @@ def _searched(docs: DataFrame, benchmark: DataFrame, *, text_col: str = "text",
             body = _plain(raw, np.array([0, len(raw)]))[0].tobytes().strip(b" ")
             if len(body) >= LEAST:
                 part.append((-1 if r["item_id"] is None else r["item_id"], body))
-        out = out.mapInArrow(tidy(_leaks(part, ratio, tables_for(recall, ratio, bits), bits, 1)), out.schema)
+        out = out.mapInArrow(tidy(_leaks(part, ratio, tables_for(recall, ratio, bits), bits, docs.columns.index(text_col))), out.schema)
     return out
 
 

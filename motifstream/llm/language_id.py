@@ -62,7 +62,7 @@ def _grams(points: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
     return mixed(total), inner
 
 
-def _batches_of(texts: list[str], limit: int = 1 << 20):
+def _batches_of(texts: list[str], limit: int = 1 << 18):
     i = 0
     while i < len(texts):
         j, size = i, 0
@@ -143,19 +143,18 @@ def train(labelled: DataFrame, *, text_col: str = "text", lang_col: str = "lang"
 PREDICTED = ("lang_pred", "score", "known_share")
 
 
-def _predicted(model: Model):
-    """The prediction for every row (row, text)."""
+def _predicted(model: Model, text_at: int):
+    """The prediction for every row, whose text is a field of the column `row`."""
 
     def run(batches):
         table = _letter_table()
         for batch in batches:
-            for i, texts in _batches_of([x or "" for x in batch.column(1).to_pylist()]):
+            for i, texts in _batches_of([x or "" for x in batch.column(0).field(text_at).cast(pa.string()).to_pylist()]):
                 points, starts = _letters(texts, table)
                 hits = np.zeros((len(model.languages), len(texts)))
                 seen = np.zeros(len(texts))
                 for n in SIZES:
                     grams, inner = _grams(points, n)
-                    slots = list(_slots(grams, model.log_slots))
                     known = np.zeros(len(points), np.uint8)
                     known[: len(inner)] = inner
                     total = np.add.reduceat(known, starts, dtype=np.int64)
@@ -163,7 +162,7 @@ def _predicted(model: Model):
                     for plane, masks in enumerate(model.masks):
                         kind = masks.dtype.type
                         found = np.where(inner, kind(~kind(0)), kind(0))
-                        for slot in slots:
+                        for slot in _slots(grams, model.log_slots):
                             found &= masks[slot]
                         mask = np.zeros(len(points), kind)
                         mask[: len(found)] = found
@@ -190,9 +189,9 @@ def _predicted(model: Model):
 
 def predicted_rows(docs: DataFrame, model: Model, *, text_col: str = "text") -> DataFrame:
     """row (all columns of docs), lang_pred, score (the winner's part of the two largest counts) and known_share (n-grams that the winner contains)."""
-    rows = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.col(f"`{text_col}`").cast("string").alias("text"))
+    rows = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"))
     schema = rows.select("row", F.lit("").alias("lang_pred"), F.lit(0.0).alias("score"), F.lit(0.0).alias("known_share")).schema
-    return rows.mapInArrow(tidy(_predicted(model)), schema)
+    return rows.mapInArrow(tidy(_predicted(model, docs.columns.index(text_col))), schema)
 
 
 def predict(docs: DataFrame, model: Model, *, text_col: str = "text") -> DataFrame:

@@ -267,18 +267,22 @@ def find_pii(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     return found.filter("held is null").select(*columns, "spans").unionByName(with_terms)
 
 
-def _masked(batches):
-    """Replaces the spans; overlapping ones are one."""
-    for batch in batches:
-        out = []
-        for text, spans in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
-            parts, done = [], 0
-            for x in spans or ():
-                if x["start"] >= done:
-                    parts += [text[done : x["start"]], x["mark"]]
-                done = max(done, x["end"])
-            out.append("".join([*parts, text[done:]]) if text is not None else None)
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.string())], ["row", "text"])
+def _masked(text_at: int):
+    """Replaces the spans in the text, a field of the row; overlapping ones are one."""
+
+    def run(batches):
+        for batch in batches:
+            out = []
+            for text, spans in zip(batch.column(0).field(text_at).cast(pa.string()).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                parts, done = [], 0
+                for x in spans or ():
+                    if x["start"] >= done:
+                        parts += [text[done : x["start"]], x["mark"]]
+                    done = max(done, x["end"])
+                out.append("".join([*parts, text[done:]]) if text is not None else None)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.string())], ["row", "text"])
+
+    return run
 
 
 def sanitise(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", support: int = 3, generalise: float = 0.75, remove: float = 0.95, store: Scratch | None = None) -> DataFrame:
@@ -288,10 +292,12 @@ def sanitise(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     spans = found.filter("held is not null").select("print", "spans").dropDuplicates(["print"])
     told = store.keep(spans.join(terms, "print", "left").select("print", _merged("spans", "terms").alias("spans")), "to-mask")
     bits, size = bit_filter(told, "print", told.count())
-    rows = _texts_of(docs, text_col, F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row")).select("print", "row", "text")
-    clean = rows.select("print", "row").mapInArrow(tidy(rows_in(bits, size, False)), rows.select("print", "row").schema).select("row.*")
+    row = F.struct(*(F.col(f"`{c}`") for c in docs.columns))
+    rows = docs.select(F.xxhash64(F.col(f"`{text_col}`").cast("string")).alias("print"), row.alias("row"))
+    clean = rows.mapInArrow(tidy(rows_in(bits, size, False)), rows.schema).select("row.*")
     maybe = rows.mapInArrow(tidy(rows_in(bits, size, True)), rows.schema)
-    done = _by_print(maybe, told).select("row", "text", "spans").mapInArrow(tidy(_masked), maybe.select("row", "text").schema)
+    done = _by_print(maybe, told).select("row", "spans")
+    done = done.mapInArrow(tidy(_masked(docs.columns.index(text_col))), maybe.select("row", F.lit("").alias("text")).schema)
     return clean.unionByName(done.select(*((F.col("text") if c == text_col else F.col(f"row.`{c}`")).alias(c) for c in docs.columns)))
 
 
