@@ -141,3 +141,41 @@ def test_formulas():
     assert space_bound("diamonds", m=100, n=10, t=25) == 20
     assert cheapest_method(1e6, 1e5, 10.0) == "three_pass" and cheapest_method(1e3, 1e3, 1e7) != "three_pass"
     assert moment_budget(0.1, 1e6, 10)[1] == 800
+
+
+@pytest.mark.parametrize("seed", [1, 2])
+def test_cycle_sums_equal_rows(spark, seed):
+    """Sums over groups of wedges against the cycles themselves, on a random graph with heavy and sampled edges."""
+    import random
+
+    rng = random.Random(seed)
+    rows = {(i, j) for i in range(14) for j in range(i) if rng.random() < 0.5}
+    near = {v: {a for a, b in rows if b == v} | {b for a, b in rows if a == v} for v in range(14)}
+    cycles = [(a, b, c, d) for a in range(14) for b in near[a] for c in near[b] for d in near[c] if a < b < d and a < c and d in near[a]]
+    e = edges(spark, list(rows))
+    assert sorted(map(tuple, exact.four_cycle_rows(e).collect())) == sorted(cycles)
+    sides = [[tuple(sorted(x)) for x in ((a, b), (b, c), (c, d), (a, d))] for a, b, c, d in cycles]
+    heavy = {tuple(sorted(x)) for x in rows if rng.random() < 0.4}
+    want = {}
+    for s in sides:
+        h = [x in heavy for x in s]
+        key = (sum(h), sum(h) == 2 and (h[0] and h[2] or h[1] and h[3]))
+        want[key] = want.get(key, 0) + 1
+    got = exact.four_cycle_classes(e, edges(spark, list(heavy))).collect()
+    assert {(r["heavy_edges"], r["opposite"]): r["four_cycles"] for r in got} == want
+    for r in exact.four_cycles_per_edge(e).collect():
+        assert r["t"] == sum((r["u"], r["v"]) in s for s in sides)
+
+
+def test_hubs_make_no_wedges(spark):
+    """A hub of 60,000 leaves has 1.8 billion wedges, none of them on a cycle."""
+    import time
+
+    e = streams.as_edges(spark.range(60_000).selectExpr("0L as a", "id + 1 as b"), "a", "b").unionByName(edges(spark, [(-1, 1), (-1, 2)])).localCheckpoint()
+    start = time.time()
+    assert one(exact.four_cycles_per_edge(e).agg(F.sum("t"))) == 4
+    assert exact.four_cycle_rows(e).count() == 1
+    assert exact.four_cycle_classes(e, edges(spark, [(-1, 1)])).first()["four_cycles"] == 1
+    for method, scale in ((baselines.four_cycles_sampled_wedges, 1), (baselines.four_cycles_edge_pairs, 1), (baselines.four_cycles_plain_sampling, 1)):
+        assert method(e, rate=1.0).first()["estimate"] == scale
+    assert time.time() - start < 90
