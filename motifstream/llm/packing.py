@@ -15,6 +15,7 @@ Repeated rows are packed one by one. An empty table gives no rows.
 from __future__ import annotations
 
 import bisect
+import json
 import zlib
 from collections import defaultdict
 from functools import lru_cache
@@ -25,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import Scratch, byte_chunks, parallelism, quiet_environment, read_table, tidy, word_hashes, word_spans
+from .common import SPACES, Scratch, byte_chunks, lower_ascii, parallelism, quiet_environment, read_table, tidy, word_hashes, word_spans
 
 END_ID = 1
 #: Bytes of text encoded at a time.
@@ -34,77 +35,144 @@ _CHUNK = 1 << 20
 # ------------------------------------------------------------------ tokens
 
 
+#: ASCII letters, other ASCII characters that stand in words, and those of them after which a letter begins a token anew.
+_LETTER, _OTHER = np.zeros(256, bool), np.zeros(256, bool)
+_LETTER[65:91] = _LETTER[97:123] = True
+_OTHER[:128] = ~_LETTER[:128]
+_OTHER[list(SPACES)] = False
+_LOOSE = _OTHER.copy()
+_LOOSE[ord("'")] = False
+#: A split whose tokens never go on from a letter to another ASCII character, or from one but the apostrophe to a letter.
+_BY_KIND = "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"
+
+
+def _parts_of(config: dict) -> tuple[bool, bool]:
+    """Whether a tokenizer's words may be cut where ASCII letters meet other ASCII characters, and whether it lower-cases."""
+    normal, split = config["normalizer"] or {}, config["pre_tokenizer"] or {}
+    split = (split.get("pretokenizers") or [split])[0]
+    kinds = [x["type"] for x in normal.get("normalizers", [normal] if normal else [])]
+    cut = split.get("type") == "Split" and split.get("pattern") == {"Regex": _BY_KIND} and split.get("behavior") == "Removed" and bool(split.get("invert"))
+    cut = cut and all(x["type"] in ("NFC", "Lowercase") or x["type"] == "Replace" and x["pattern"] == {"Regex": r"\s+"} for x in normal.get("normalizers", []))
+    return cut and set(kinds) <= {"NFC", "Lowercase", "Replace"}, cut and "Lowercase" in kinds
+
+
+def _cut_words(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Words in parts, cut where ASCII letters and other ASCII characters meet: starts, ends and row numbers."""
+    letter, at = _LETTER[data], np.zeros(len(data) + 1, bool)
+    at[1:-1] = letter[:-1] & _OTHER[data[1:]] | _LOOSE[data[:-1]] & letter[1:]
+    first, last = at.copy(), at
+    first[starts], last[ends] = True, True
+    starts = np.flatnonzero(first)
+    return starts, np.flatnonzero(last), np.searchsorted(offsets, starts, "right") - 1
+
+
+def _grown(x: np.ndarray, n: int) -> np.ndarray:
+    """The array, or one at least twice as long with the same beginning, that has n places."""
+    if n <= len(x):
+        return x
+    out = np.zeros(max(n, 2 * len(x)), x.dtype)
+    out[: len(x)] = x
+    return out
+
+
 class WordEncoder:
     """Ids of texts by a bounded table of words; for tokenizers that drop white space and never join words.
 
-    Ids of a text are then those of its words in turn. A word is looked up by its 64-bit hash; only new words go
-    through the tokenizer, many at a time with a special token between them.
+    Ids of a text are then those of its words in turn. A word is looked up by its 64-bit hash, first in a slot of its
+    own leading bits, which costs no sort, then among all; only new words go through the tokenizer, many at a time
+    with a special token between them.
     """
 
-    def __init__(self, path: str, most: int = 1 << 20):
+    def __init__(self, path: str, most: int = 1 << 20, slot_bits: int = 20):
         from tokenizers import Tokenizer
 
         quiet_environment()
-        self.tokenizer, self.most = Tokenizer.from_file(path), most
+        self.tokenizer, self.most, self.shift = Tokenizer.from_file(path), most, np.uint64(64 - slot_bits)
         special = self.tokenizer.get_added_tokens_decoder()
         self.special = [t.content for t in special.values()]
         self.mark = next(iter(special), None)
+        self.cut, self.lower = _parts_of(json.loads(self.tokenizer.to_str()))
         self.clear()
 
     def clear(self) -> None:
-        self.names, self.starts, self.lengths = np.zeros(0, np.uint64), np.zeros(0, np.int32), np.zeros(0, np.int32)
-        self.pool: list[np.ndarray] = []
-        self.filled = 0
+        self.names, self.entries = np.zeros(0, np.uint64), np.zeros(0, np.int32)  # all words, sorted, and their places below
+        self.words, self.filled = 0, 0
+        self.keys, self.starts, self.lengths = np.zeros(1 << 10, np.uint64), np.zeros(1 << 10, np.int32), np.zeros(1 << 10, np.int32)
+        self.pool = np.zeros(1 << 12, "<u4")
+        self.slots = np.zeros(1 << (64 - int(self.shift)), np.int32)
 
     def _ids(self, text: str) -> np.ndarray:
-        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4")
+        return np.array(self.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, "<u4")
 
     def _tokenized(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all words, one after the other, and how many each has."""
-        if not self.special or any(s in w for w in words for s in self.special):
-            parts = [self._ids(w) for w in words]
-            return np.concatenate(parts), np.array([len(x) for x in parts])
-        ids = self._ids(self.special[0].join(words))
-        cuts = ids == self.mark
-        return ids[~cuts], np.diff(np.concatenate([[-1], np.flatnonzero(cuts), [len(ids)]])) - 1
+        if self.special:
+            text = self.special[0].join(words)
+            ids = self._ids(text)
+            cuts = ids == self.mark
+            if sum(text.count(s) for s in self.special) == len(words) - 1 == np.count_nonzero(cuts):  # no word holds one
+                return ids[~cuts], np.diff(np.concatenate([[-1], np.flatnonzero(cuts), [len(ids)]])) - 1
+        parts = [self._ids(w) for w in words]
+        return np.concatenate(parts), np.array([len(x) for x in parts])
 
     def _learn(self, names: np.ndarray, words: list[str]) -> None:
-        starts, lengths = np.zeros(len(words), np.int32), np.zeros(len(words), np.int32)
+        """Adds words with sorted names."""
+        total = self.words + len(words)
+        self.keys, self.starts, self.lengths = (_grown(x, total) for x in (self.keys, self.starts, self.lengths))
         for i in range(0, len(words), 2048):
             ids, counts = self._tokenized(words[i : i + 2048])
-            starts[i : i + len(counts)] = self.filled + np.cumsum(counts) - counts
-            lengths[i : i + len(counts)] = counts
-            self.pool.append(ids)
+            here = slice(self.words + i, self.words + i + len(counts))
+            self.starts[here], self.lengths[here] = self.filled + np.cumsum(counts) - counts, counts
+            self.pool = _grown(self.pool, self.filled + len(ids))
+            self.pool[self.filled : self.filled + len(ids)] = ids
             self.filled += len(ids)
+        self.keys[self.words : total] = names
         at = np.searchsorted(self.names, names)
-        self.names, self.starts, self.lengths = np.insert(self.names, at, names), np.insert(self.starts, at, starts), np.insert(self.lengths, at, lengths)
-        self.pool = [np.concatenate(self.pool)]
+        self.names, self.entries = np.insert(self.names, at, names), np.insert(self.entries, at, np.arange(self.words, total, dtype=np.int32))
+        self.words = total
+
+    def _found(self, names: np.ndarray, slot: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Entries of the words whose slot has them, and which words these are."""
+        entry = self.slots[slot]
+        return entry, (self.keys[entry] == names) & (entry < self.words)
 
     def encode(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all rows, one after the other, and how many each row has."""
         starts, ends, rows = word_spans(data, offsets)
         if not len(starts):
             return np.zeros(0, "<u4"), np.zeros(len(offsets) - 1, np.int64)
-        names, first, inverse = np.unique(word_hashes(data, starts, ends), return_index=True, return_inverse=True)
-
-        def find():
-            at = np.minimum(np.searchsorted(self.names, names), max(0, len(self.names) - 1))
-            return at, self.names[at] == names if len(self.names) else np.zeros(len(names), bool)
-
-        at, known = find()
-        if not known.all():
-            if len(self.names) + np.count_nonzero(~known) > self.most:
+        if self.cut:
+            low = lower_ascii(data) if self.lower else data
+            raw = low.tobytes()
+            if not any(s.lower().encode() in raw if self.lower else s.encode() in raw for s in self.special):  # else whole words, as they are
+                data = low
+                starts, ends, rows = _cut_words(data, starts, ends, offsets)
+        names = word_hashes(data, starts, ends)
+        slot = (names >> self.shift).astype(np.int64)
+        entry, known = self._found(names, slot)
+        for _ in range(2):
+            asked = np.flatnonzero(~known)
+            if not len(asked):
+                break
+            some, first, inverse = np.unique(names[asked], return_index=True, return_inverse=True)
+            at = np.searchsorted(self.names, some)
+            new = self.names[np.minimum(at, len(self.names) - 1)] != some if len(self.names) else np.ones(len(some), bool)
+            if self.words and self.words + np.count_nonzero(new) > self.most:  # begins anew, with all words of these rows
                 self.clear()
                 known[:] = False
-            raw, new = data.tobytes(), first[~known]
-            self._learn(names[~known], [raw[a:b].decode() for a, b in zip(starts[new].tolist(), ends[new].tolist(), strict=True)])
-            at, known = find()
-        lengths = self.lengths[at][inverse]
+                continue
+            if new.any():
+                raw, place = data.tobytes(), asked[first[new]]
+                self._learn(some[new], [raw[a:b].decode() for a, b in zip(starts[place].tolist(), ends[place].tolist(), strict=True)])
+            entry[asked] = self.entries[np.searchsorted(self.names, some)][inverse]
+            self.slots[slot[asked]] = entry[asked]
+            break
+        lengths = self.lengths[entry]
         total = np.concatenate([[0], np.cumsum(lengths)])
-        source = np.repeat(self.starts[at][inverse] - total[:-1], lengths) + np.arange(total[-1])
+        source = np.repeat(self.starts[entry] - total[:-1], lengths) + np.arange(total[-1])
         counts = np.bincount(rows, minlength=len(offsets) - 1)
         last = np.cumsum(counts)
-        return self.pool[0][source], total[last] - total[last - counts]
+        return self.pool[source], total[last] - total[last - counts]
 
 
 @lru_cache(maxsize=1)
