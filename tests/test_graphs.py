@@ -179,3 +179,25 @@ def test_hubs_make_no_wedges(spark):
     for method, scale in ((baselines.four_cycles_sampled_wedges, 1), (baselines.four_cycles_edge_pairs, 1), (baselines.four_cycles_plain_sampling, 1)):
         assert method(e, rate=1.0).first()["estimate"] == scale
     assert time.time() - start < 90
+
+
+def test_counts_in_blocks(spark, monkeypatch):
+    """Counts by ranges, with few wedges at a time, against rows of wedges; no wedge is shuffled."""
+    import random
+
+    from motifstream.operators import blocks
+
+    rng = random.Random(3)
+    e = edges(spark, [(i * 7 - 90, j * 7 - 90) for i in range(40) for j in range(i) if rng.random() < 0.4] + [(1000 + i, 0) for i in range(60)])
+    want = sorted(map(tuple, exact.codegree(e).collect()))
+    tops = sorted(x for (x,) in exact.top_wedges(e).groupBy("top", "end").count().select("count").collect())
+    for chunk, arcs in ((1 << 21, 1 << 20), (50, 30)):
+        monkeypatch.setattr(blocks, "CHUNK", chunk)
+        monkeypatch.setattr(blocks, "ARCS", arcs)
+        assert sorted(map(tuple, exact.codegree_in_blocks(e).collect())) == want
+        assert sum(r["x"] * r["pairs"] for r in blocks.codegree_counts(e).collect()) == sum(x for _, _, x in want)
+        assert sorted(x for r in blocks.top_counts(e).collect() for x in [r["x"]] * r["pairs"]) == tops
+    none = edges(spark, [(1, 1)])
+    assert exact.codegree_in_blocks(none).count() == 0 and one(exact.four_cycles_exact(none)) == one(exact.four_cycles_by_codegree(none)) == 0
+    got = diamonds.band_sets(none, 24.0, 0.3).first()
+    assert set(got) == {0}
