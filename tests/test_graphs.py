@@ -201,3 +201,31 @@ def test_counts_in_blocks(spark, monkeypatch):
     assert exact.codegree_in_blocks(none).count() == 0 and one(exact.four_cycles_exact(none)) == one(exact.four_cycles_by_codegree(none)) == 0
     got = diamonds.band_sets(none, 24.0, 0.3).first()
     assert set(got) == {0}
+
+
+@pytest.mark.parametrize("weight", ["biased", "unbiased"])
+def test_diamond_sums_by_ranges(spark, monkeypatch, weight):
+    """Sums by ranges, with few wedges at a time, against rows of pairs; estimates form no such rows."""
+    import random
+
+    from motifstream.operators import blocks
+
+    rng = random.Random(5)
+    e = edges(spark, [(i * 7 - 90, j * 7 - 90) for i in range(60) for j in range(i) if rng.random() < 0.5] + [(1000 + i, 0) for i in range(60)]).localCheckpoint()
+    grid = diamonds.levels(0.3, 60, 4e4, Tuning.practical(diamond_vertex_scale=30.0, diamond_edge_scale=8.0))
+    limits = spark.createDataFrame([(g["grp"], g["p_v"], 400.0 * g["p_v"]) for g in grid], "grp int, rate double, threshold double")
+    pairs = diamonds.diamond_pairs(diamonds.sampled_codegree(e, grid, 1), grid, 0.3, 1, weight)
+    want = {r["grp"]: r["estimate"] for r in bounded_weight.bounded_weight(pairs, limits).collect()}
+    assert sum(x > 0 for x in want.values()) > 3
+
+    def never(*_):
+        raise AssertionError("all pairs")
+
+    monkeypatch.setattr(diamonds, "sampled_codegree", never)
+    for chunk, arcs in ((1 << 20, 1 << 20), (50, 30)):
+        monkeypatch.setattr(diamonds, "CHUNK", chunk)
+        monkeypatch.setattr(blocks, "ARCS", arcs)
+        got = {r["grp"]: r["estimate"] for r in bounded_weight.bounded_sums(diamonds.level_sums(e, grid, 0.3, 1, weight), limits).collect()}
+        assert got == pytest.approx(want)
+    assert diamonds.four_cycles_diamonds(e, tau=4e4, eps=0.3, n=60, weight=weight).first()["estimate"] >= 0
+    assert diamonds.four_cycles_diamonds(edges(spark, [(1, 1)]), tau=4e4, eps=0.3, n=60, weight=weight).first()["estimate"] == 0
