@@ -229,3 +229,15 @@ def test_diamond_sums_by_ranges(spark, monkeypatch, weight):
         assert got == pytest.approx(want)
     assert diamonds.four_cycles_diamonds(e, tau=4e4, eps=0.3, n=60, weight=weight).first()["estimate"] >= 0
     assert diamonds.four_cycles_diamonds(edges(spark, [(1, 1)]), tau=4e4, eps=0.3, n=60, weight=weight).first()["estimate"] == 0
+
+
+def test_paths_and_heavy_edges_by_ranges(spark, monkeypatch):
+    import random
+
+    rng = random.Random(7)
+    e = edges(spark, [(i * 7 - 90, j * 7 - 90) for i in range(30) for j in range(i) if rng.random() < 0.4]).localCheckpoint()
+    monkeypatch.setattr(threepass, "CHUNK", 40)
+    want = sorted(map(tuple, threepass.closed_paths(e, 0.6, 1).collect()))
+    assert want and sorted(map(tuple, threepass.closed_paths_in_ranges(e, 0.6, 1).collect())) == want
+    heavy = sorted(map(tuple, exact.four_cycles_per_edge(e).filter("t >= 40").select("u", "v").collect()))
+    assert heavy and sorted(map(tuple, threepass.heavy_in_ranges(e, 40.0).collect())) == heavy
