@@ -1,6 +1,7 @@
 """Closed forms, exactness at full rates, and the subroutine against its fold."""
 
 import math
+import random
 
 import duckdb
 import pytest
@@ -96,6 +97,19 @@ def test_four_cycle_methods_are_exact_at_full_rates(spark):
     assert threepass.witness(e, tau=1.0).count() == 1
 
 
+def test_classifier_in_ranges_equals_its_plan(spark, monkeypatch):
+    rng = random.Random(4)
+    e = edges(spark, sorted({(min(a, b), max(a, b)) for a, b in ((rng.randrange(40), rng.randrange(40)) for _ in range(420)) if a != b}))
+    true = {(r["u"], r["v"]): r["t"] for r in exact.four_cycles_per_edge(e).collect()}
+    for p, cells in ((0.4, 1 << 21), (0.4, 50), (1.0, 1 << 21)):
+        monkeypatch.setattr(threepass, "CELLS", cells)
+        o = {"tau": 60.0, "eta": 1.0, "p": p, "seed": 1}
+        want = {(r["u"], r["v"]): r["t"] for r in threepass.edge_heaviness(threepass.candidate_edges(threepass.closed_paths(e, p, 1)), e, **o).collect()}
+        got = threepass.told_in_ranges(e, **o).collect()
+        assert {(r["u"], r["v"]): r["about"] for r in got} == pytest.approx(want) and len(got) == len(want) > 50
+        assert all(r["t"] == true[r["u"], r["v"]] for r in got)
+
+
 def test_diamonds_lose_only_gaps(spark):
     e, o = edges(spark, k(2, 12)), {"tau": 66.0, "eps": 0.3, "n": 14, "tuning": Tuning.practical(diamond_vertex_scale=1e9, diamond_edge_scale=1e9)}
     want = exact_levels = diamonds.diamonds_levels_exact(e, 0.3, 14).agg(F.max("estimate")).first()[0]
