@@ -217,6 +217,29 @@ def test_counts_in_blocks(spark, monkeypatch):
     assert set(got) == {0}
 
 
+def test_counts_in_cells(spark, monkeypatch):
+    """A graph in which every block needs every list: few copies of it are in shuffle files at once, and tables of 0 and 1 count as lists do."""
+    import random
+
+    from motifstream.operators import blocks
+
+    rng = random.Random(9)
+    e = edges(spark, [(i * 7 - 90, j * 7 - 90) for i in range(40) for j in range(i) if rng.random() < 0.5] + [(10**12 + i, 1) for i in range(60)]).localCheckpoint()
+    want = sorted(map(tuple, exact.codegree(e).collect()))
+    tops = sorted(x for (x,) in exact.top_wedges(e).groupBy("top", "end").count().select("count").collect())
+    arcs, made = 2 * e.count(), []
+    keep = blocks.settled
+    monkeypatch.setattr(blocks, "settled", lambda df, *tag: made.append(keep(df, *tag)) or made[-1])
+    monkeypatch.setattr(blocks, "SENT", 1)
+    for products, wide, chunk in ((0, 1, 60), (1 << 40, 7, 60)):
+        for name, value in (("PRODUCTS", products), ("WIDE", wide), ("CHUNK", chunk), ("PIECE", 50), ("BLOCK", arcs // 4)):
+            monkeypatch.setattr(blocks, name, value)
+        made.clear()
+        assert sorted(map(tuple, exact.codegree_in_blocks(e).collect())) == want
+        assert len(made) > 2  # the packed arcs, and a table for each turn
+        assert sorted(x for r in blocks.top_counts(e).collect() for x in [r["x"]] * r["pairs"]) == tops
+
+
 @pytest.mark.parametrize("weight", ["biased", "unbiased"])
 def test_diamond_sums_by_ranges(spark, monkeypatch, weight):
     """Sums by ranges, with few wedges at a time, against rows of pairs; estimates form no such rows."""
