@@ -240,6 +240,18 @@ def test_counts_in_cells(spark, monkeypatch):
         assert sorted(x for r in blocks.top_counts(e).collect() for x in [r["x"]] * r["pairs"]) == tops
 
 
+def test_codegrees_of_a_settled_table_are_counted_once(spark, monkeypatch):
+    from motifstream.operators import blocks
+    from motifstream.sources.shared import settled
+
+    calls, count = [], blocks._blocked
+    monkeypatch.setattr(blocks, "_blocked", lambda *a: calls.append(a) or count(*a))
+    e, pairs = settled(edges(spark, k(7))), 7 * 6 // 2
+    assert one(exact.four_cycles_by_codegree(e)) == 105
+    assert one(moments.f1_truncated(e, rate=1.0, cap=3)) == 3 * pairs
+    assert len(calls) == 1
+
+
 @pytest.mark.parametrize("weight", ["biased", "unbiased"])
 def test_diamond_sums_by_ranges(spark, monkeypatch, weight):
     """Sums by ranges, with few wedges at a time, against rows of pairs; estimates form no such rows."""
